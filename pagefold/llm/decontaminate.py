@@ -151,9 +151,9 @@ def clean_rows(docs: DataFrame, items: DataFrame, n: int = 10, max_set: int = MA
         return docs
     texts = F.split(F.lit("\x00".join(r[0] for r in windows.select(F.array_join("gram", " ")).distinct().collect())), "\x00")
     names = docs.columns
-    # The row number keeps the filter from being pushed below, where the words would be split anew for each window.
-    w = docs.select(F.struct(*[docs[c] for c in names]).alias("doc"), F.monotonically_increasing_id().alias("row"), words(docs["text"]).alias("w"))
-    w = w.withColumn("wh", F.transform("w", lambda x: F.xxhash64(x)))
+    w = docs.select(F.struct(*[docs[c] for c in names]).alias("doc"), words(docs["text"]).alias("w"))
+    # The row number keeps the filter above from being pushed down, where arrays would be built anew for each window.
+    w = w.select("doc", "w", F.monotonically_increasing_id().alias("row"), F.transform("w", lambda x: F.xxhash64(x)).alias("wh"))
     hit = F.exists(_hits(by_size), lambda h: F.array_contains(texts, F.array_join(h["gram"], " ")))
     return w.filter((F.col("row") >= 0) & ~hit).select("doc.*")
 

@@ -97,8 +97,9 @@ def labelled_cells(docs: DataFrame, labels: DataFrame, label_col: str = "quality
     stats = common.stored(base_stats(texts.select("doc_id", "text")), "stats").df.filter(~base_failed()).select("doc_id", *RATIOS)
     stats = common.stored(stats.join(F.broadcast(chosen), "doc_id"), "labelled-stats").df
     marks = [k / BINS for k in range(1, BINS)]
-    got = stats.agg(*[F.percentile_approx(c, marks, 10_000).alias(c) for c in RATIOS]).first()
-    edges = {c: sorted(set(got[c] or [])) for c in RATIOS}
+    # Edges at quantiles of the values above zero, and zero itself: most texts have none of what a ratio counts.
+    got = stats.agg(*[F.percentile_approx(F.when(F.col(c) > 0, F.col(c)), marks, 10_000).alias(c) for c in RATIOS]).first()
+    edges = {c: sorted({0.0, *(got[c] or [])}) for c in RATIOS}
 
     def binned(c: str) -> Column:
         return sum(((F.col(c) > e).cast("int") for e in edges[c]), F.lit(0)).cast("int").alias(c)

@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontaminate, quality
+from . import bpe, chat, decontaminate, html, pii, quality, toxicity, wordwindows
 
-MODULES = (decontaminate, quality, bpe)
+MODULES = (wordwindows, chat, bpe, quality, toxicity, html, pii, decontaminate)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
