@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, decontaminate, html, pii, quality, toxicity, wordwindows
+from . import bpe, chat, decontaminate, html, neardup, pii, quality, substrings, toxicity, wordwindows
 
-MODULES = (wordwindows, chat, bpe, quality, toxicity, html, pii, decontaminate)
+MODULES = (neardup, substrings, wordwindows, chat, bpe, quality, toxicity, html, pii, decontaminate)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
