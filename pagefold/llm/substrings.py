@@ -344,7 +344,7 @@ def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: in
     gram, low, high, doc, pos, data = (np.concatenate(x) for x in zip(*slices))
     size = high - low + WIDTH
     begin = np.cumsum(size) - size
-    rows: list[tuple[int, int, bytes]] = []
+    gone_rows: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
     order = np.argsort(gram, kind="stable")
     cuts = [0, *(int(c) for c in _even_cuts(gram[order], at_once // 8)), len(order)]
     for a, b in zip(cuts, cuts[1:]):
@@ -356,7 +356,7 @@ def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: in
         gone = _first_of_runs(run, place, doc[k], pos[k])
         if len(gone):
             g = k[gone]
-            rows += _by_group(REMOVED, groups, None, doc[g], pos[g] - high[g], size[g])
+            gone_rows.append((doc[g], pos[g] - high[g], size[g]))
         left = np.ones(len(k), bool)
         left[gone] = False
         k = k[left]
@@ -366,8 +366,8 @@ def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: in
         run = np.cumsum(lead) - 1
         k = k[np.bincount(run)[run] > 1]
         for c, d in _pieces(gram[k], high[k] - low[k] + 1, at_once):
-            rows += _order_strings(gram, low, high, doc, pos, begin, data, k[c:d], groups)
-    return rows
+            gone_rows.append(_order_strings(low, high, doc, pos, begin, data, k[c:d]))
+    return _by_group(REMOVED, groups, None, *map(np.concatenate, zip(*gone_rows))) if gone_rows else []
 
 
 def _even_cuts(keys: np.ndarray, most: int) -> Iterator[int]:
@@ -389,7 +389,8 @@ def _pieces(keys: np.ndarray, weight: np.ndarray, most: int) -> Iterator[tuple[i
         at = end
 
 
-def _order_strings(gram, low, high, doc, pos, begin, data, k: np.ndarray, groups: int) -> list[tuple[int, int, bytes]]:
+def _order_strings(low, high, doc, pos, begin, data, k: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(doc, start, size) of the strings inside the slices ``k`` that an earlier place has too."""
     sizes = high[k] - low[k] + 1
     owner = np.repeat(k, sizes)
     step = np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes)
@@ -399,9 +400,7 @@ def _order_strings(gram, low, high, doc, pos, begin, data, k: np.ndarray, groups
         rows[:, c] = data[begin[owner] + step + c]
     place, run = deepshallow.order(deepshallow.as_words(rows))
     gone = _first_of_runs(run, place, doc[owner], start)
-    if not len(gone):
-        return []
-    return _by_group(REMOVED, groups, None, doc[owner][gone], start[gone], np.full(len(gone), WIDTH))
+    return doc[owner][gone], start[gone], np.full(len(gone), WIDTH)
 
 
 def _apply(docs: pa.Table, removed: pa.Table) -> pa.Table:
@@ -435,8 +434,8 @@ def _apply(docs: pa.Table, removed: pa.Table) -> pa.Table:
 def deduplicate(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each document row."""
     spark = docs.sparkSession
-    n_buckets = 1 << (common.buckets(spark) - 1).bit_length()
-    groups = common.buckets(spark, 2)
+    n_buckets = 1 << (common.buckets(spark, 1) - 1).bit_length()
+    groups = common.buckets(spark, 1)
     rows = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("key"), "text")
     found = common.stored(_scan(rows.select("key", "text"), n_buckets, groups).groupBy("bucket").applyInArrow(_repeated(n_buckets, groups), SCHEMA), "grams")
     hot = _hot_grams(found.df)
