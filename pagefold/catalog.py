@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pagefold.plans import methods
+from pagefold.plans import methods, relational
 
-MODULES = (methods,)
+MODULES = (methods, relational)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
