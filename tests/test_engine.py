@@ -5,7 +5,7 @@ from __future__ import annotations
 import pytest
 from pyspark.sql import functions as F
 
-from conftest import SMALL
+from tests.conftest import SMALL
 from pagefold.functions import hashing
 from pagefold.functions.hashing import with_digest
 from pagefold.model import DedupConfig

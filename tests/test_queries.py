@@ -6,7 +6,7 @@ import importlib.util
 
 import pytest
 
-from conftest import SMALL, plain
+from tests.conftest import SMALL, plain
 from pagefold import catalog
 
 NAMES = sorted(catalog.queries())
