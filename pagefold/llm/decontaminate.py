@@ -162,7 +162,8 @@ def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     """doc_id and ``kept_words``: the words outside every verified hit, in order (per document id)."""
     hits = scan(docs, items, n).filter(F.size("hits") > 0).groupBy("doc_id").agg(F.flatten(F.collect_list("hits")).alias("hits"))
     covered = F.flatten(F.transform("hits", lambda h: F.sequence(h["at"], h["at"] + h["size"] - 1)))
-    w = docs.select("doc_id", words("text").alias("w")).join(hits.select("doc_id", F.array_distinct(covered).alias("covered")), "doc_id", "left")
+    hits = hits.select(F.col("doc_id").alias("hit_id"), F.array_distinct(covered).alias("covered"))
+    w = docs.select("doc_id", words("text").alias("w")).join(hits, F.col("doc_id").eqNullSafe(F.col("hit_id")), "left")
     return w.select("doc_id", F.when(F.col("covered").isNull(), F.col("w")).otherwise(F.filter("w", lambda x, i: ~F.array_contains("covered", i))).alias("kept_words"))
 
 

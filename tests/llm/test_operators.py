@@ -1,0 +1,342 @@
+"""The training-data operators against SQL or brute force, and their defined cases."""
+
+from __future__ import annotations
+
+import base64
+import hashlib
+import html as entities
+import re
+from collections import Counter
+
+import numpy as np
+import pytest
+
+from pagefold.llm import bpe, chat, decontaminate, deepshallow, html, neardup, packing, pii, quality, registry, substrings, toxicity, wordwindows
+from tests.conftest import SMALL, plain
+
+DOCS = "doc_id long, text string, lang string, source string, n_chars long, key string, h string, w string"
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return spark.read.parquet(f"{SMALL}/documents.parquet")
+
+
+@pytest.fixture(scope="module")
+def texts(docs):
+    return {r["doc_id"]: r["text"] for r in docs.collect()}
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Nulls, empty and long texts, repeated rows, and columns with names that operators use inside."""
+    long = " ".join(f"word{k % 977}" for k in range(40_000))
+    rows = [(None, "a b c d e f g h i j k l m n", "en"), (1, None, None), (2, "", "en"), (3, " \n\t ", "en"), (4, "one two", "de"), (4, "one two", "de"), (5, long, "en"), (6, long, "en"), (7, "x " * 300, None)]
+    return spark.createDataFrame([(*r, None, None, "key", "h", "w") for r in rows], DOCS)
+
+
+@pytest.fixture(scope="module")
+def none(spark):
+    return spark.createDataFrame([], DOCS)
+
+
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
+def test_like_sql(spark, duck, name):
+    df = registry.queries()[name](spark, SMALL)
+    sql = duck.sql(registry.oracle_sql()[name])
+    assert sorted(df.columns) == sorted(sql.columns)
+    assert plain(df.columns, df.collect()) == plain(sql.columns, sql.fetchall())
+
+
+# Near-duplicates
+
+
+def test_near_duplicates_odd(odd, none):
+    rows = neardup.deduplicate(odd).collect()
+    assert len(rows) == 9
+    by = {(r["doc_id"], r["n_shingles"]): r for r in rows}
+    assert by[1, 0]["kept"] and by[2, 0]["kept"] and by[3, 0]["kept"] and by[None, 10]["kept"]
+    assert by[4, 1]["component_id"] == 4 and by[6, 977]["component_id"] == 5 and not by[6, 977]["kept"]
+    assert neardup.deduplicate(none).collect() == []
+
+
+def test_chain_of_links(spark):
+    """Each text is near the next only: one component by way of links, found over several hubs."""
+    base = [f"t{k}" for k in range(120)]
+    rows = []
+    for step in range(8):
+        rows.append((step, " ".join([f"n{k}" if k < 5 * step else w for k, w in enumerate(base)])))
+    rows += [(100 + k, " ".join(f"z{k}.{j}" for j in range(50))) for k in range(5)]
+    got = {r["doc_id"]: r["component_id"] for r in neardup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    sets = {k: {tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for k, t in rows}
+    root = {k: k for k in sets}
+    for _ in sets:
+        for a in sets:
+            for b in sets:
+                if 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+                    root[b] = root[a] = min(root[a], root[b])
+    assert got == root
+
+
+def test_large_split_bucket(spark):
+    """Many texts that share half of their words: nothing is lost though buckets hold several components."""
+    common = [f"c{k}" for k in range(60)]
+    rows = [(k, " ".join(common + [f"u{k // 2}.{j}" for j in range(55)])) for k in range(80)]
+    got = {r["doc_id"]: r["component_id"] for r in neardup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {k: k - k % 2 for k in range(80)}
+
+
+def test_bayes_bounds():
+    least = neardup.least_matches()
+    assert least == sorted(least) and all(0 < m < n * 0.75 for m, n in zip(least, range(neardup.BATCH, 129, neardup.BATCH)))
+
+
+# Substrings
+
+
+def brute_bytes(rows, width=100):
+    seen, out = set(), {}
+    for k, text in sorted(rows):
+        raw = (text or "").encode()
+        gone = np.zeros(len(raw), bool)
+        for i in range(len(raw) - width + 1):
+            s = raw[i : i + width]
+            if s in seen:
+                gone[i : i + width] = True
+            seen.add(s)
+        spans = int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum())
+        out[k] = (len(raw), int(gone.sum()), spans, hashlib.sha256(bytes(b for b, g in zip(raw, gone) if not g)).hexdigest())
+    return out
+
+
+@pytest.mark.parametrize("hot", [substrings.HOT, 2])
+def test_substrings(spark, monkeypatch, hot):
+    monkeypatch.setattr(substrings, "HOT", hot)
+    rng = np.random.default_rng(3)
+    pool = ["".join(rng.choice(list("abé \n"), 260)) for _ in range(6)]
+    rows = [(k, "".join((pool[p][a : a + n] if rng.random() < 0.7 else "".join(rng.choice(list("xyz "), 60))) for p, a, n in zip(rng.integers(0, 6, 6), rng.integers(0, 100, 6), rng.integers(20, 200, 6)))) for k in range(60)]
+    rows += [(90, "ab" * 400), (91, "q" * 99), (92, "q" * 100), (93, "q" * 101), (94, None), (95, "")]
+    got = {r["doc_id"]: tuple(r)[1:] for r in substrings.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_bytes(rows)
+
+
+def test_substrings_odd(odd, none):
+    rows = substrings.deduplicate(odd).collect()
+    assert len(rows) == 9 and {r["n_bytes"] for r in rows if r["doc_id"] in (1, 2)} == {0}
+    assert next(r for r in rows if r["doc_id"] == 6)["n_removed"] == next(r for r in rows if r["doc_id"] == 6)["n_bytes"]
+    assert substrings.deduplicate(none).collect() == []
+
+
+def test_deep_shallow_order():
+    rng = np.random.default_rng(1)
+    rows = rng.integers(97, 99, (3000, 40)).astype(np.uint8)
+    rows[:, :24] = rows[rng.integers(0, 5, 3000), :24]
+    rows[1500:] = rows[:1500][rng.integers(0, 400, 1500)]
+    at, run = deepshallow.order(deepshallow.as_words(rows))
+    listed = [rows[k].tobytes() for k in at]
+    assert listed == sorted(r.tobytes() for r in rows)
+    assert all((a == b) == (x == y) for a, b, x, y in zip(listed, listed[1:], run, run[1:]))
+
+
+def test_packing():
+    a, b = np.arange(500, dtype=np.uint64) ** 3, np.arange(500, dtype=np.int64) - 7
+    x = packing.unpack_places(packing.pack_places(b, a.astype(np.int64)))
+    assert (x[0] == b).all() and (x[1] == a.astype(np.int64)).all()
+
+
+def test_groups_agree(spark):
+    ids = [-(1 << 62), -5, 0, 1, 77, 1 << 40, (1 << 62) + 3]
+    rows = spark.createDataFrame([(k,) for k in ids], "k long").withColumn("g", packing.group_column(__import__("pyspark.sql.functions", fromlist=["col"]).col("k"), 64)).collect()
+    assert [r["g"] for r in rows] == packing.group_of(np.array(ids), 64).tolist()
+
+
+# Word windows
+
+
+def test_word_windows_odd(odd, none):
+    rows = {(r["doc_id"], r["n_words"]): r for r in wordwindows.deduplicate(odd).collect()}
+    assert rows[6, 40_000]["n_removed"] == 40_000 and rows[5, 40_000]["n_removed"] == 0 and rows[7, 300]["n_removed"] == 0
+    assert wordwindows.deduplicate(none).collect() == []
+
+
+def test_index_in_deliveries(spark, texts):
+    """One batch or many: the same hits, and runs are compacted."""
+    rows = spark.createDataFrame(list(texts.items()), "key long, text string")
+    found = []
+    for cuts in ([], [40, 80, 120, 160]):
+        index = wordwindows.FingerprintIndex(spark, n_buckets=16, groups=8)
+        for a, b in zip([-1, *cuts], [*cuts, 1 << 40]):
+            index.add(rows.filter(f"key > {a} AND key <= {b}"))
+        hits = [packing.unpack_places(r["block"]) for r in index.found().collect()]
+        found.append(sorted((int(d), int(p)) for x in hits for d, p in zip(*x)))
+        assert len(index.runs) <= 2
+    assert found[0] == found[1] and found[0]
+
+
+# Chat
+
+
+def test_chat(spark, duck):
+    rows = [(1, 0, "system", "be <|im_end|> kind \\ <\\|"), *[(1, k, "assistant" if k % 2 == 0 else "user", f"turn {k} " * (1 + 40 * (k % 5 == 0))) for k in range(1, 200)], (2, 0, None, None), (None, None, "user", "x"), (3, 5, "user", "same"), (3, 5, "user", "same")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    windows = chat.windows(df, budget=256).persist()
+    got = {r["conv_id"]: r for r in chat.digests(windows).collect()}
+    ordered = sorted((r for r in rows if r[0] == 1), key=lambda r: (r[1], r[2], r[3]))
+    assert got[1]["turns_sha256"] == hashlib.sha256("".join(f"{r[2]}\n{r[3]}\n" for r in ordered).encode()).hexdigest()
+    assert got[1]["loss_sha256"] == hashlib.sha256("".join(r[3] for r in ordered if r[2] == "assistant").encode()).hexdigest()
+    assert got[2]["n_turns"] == 1 and got[None]["n_turns"] == 1 and got[3]["n_turns"] == 2
+    mine = windows.filter("conv_id = 1").orderBy("window").collect()
+    assert len(mine) > 5 and all(w["text"].startswith("<|im_start|>system") for w in mine) and all(w["n_context"] >= 1 for w in mine[1:])
+    assert all("assistant" in w["text"][: s["start"]] for w in mine for s in w["loss"])
+    windows.unpersist()
+    assert chat.digests(chat.windows(df.limit(0))).collect() == []
+
+
+# Tokens
+
+
+def test_bpe_like_the_library(texts):
+    from pagefold import _tokenizer_assets
+    import tiktoken
+
+    codec = bpe.Codec.read(bpe.rank_path())
+    with open(bpe.rank_path(), "rb") as f:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    rng = np.random.default_rng(5)
+    letters = list("ab'strevmld  \n\t\r.,!#1²9éß　\xa0́日\U0001f600''")
+    some = [*texts.values(), "", *("".join(rng.choice(letters, rng.integers(0, 40))) for _ in range(4000)), "a" * 5000 + " " * 300 + "b", "it's we'll I'D 'tis''s"]
+    for text, (ids, at) in zip(some, codec.encode(some)):
+        ids = bpe.id_array(ids)
+        assert ids.tolist() == library.encode_ordinary(text)
+        assert codec.decode(ids) == text.encode()
+        assert at[0] == 0 and at[-1] == len(text)
+
+
+def test_bpe_frames(odd, none):
+    e = bpe.encode(odd)
+    back = {r["doc_id"]: bytes(r["data"]).decode() for r in bpe.decode(e).collect()}
+    assert back == {r["doc_id"]: r["text"] or "" for r in odd.collect()}
+    assert bpe.digests(none).collect() == [] and {r["n_tokens"] for r in bpe.digests(odd).collect() if r["doc_id"] in (1, 2)} == {0}
+
+
+# Quality
+
+
+def brute_quality(text):
+    w = re.findall(r"[^\x20\x09-\x0D]+", text or "")
+    lines = [x for x in (text or "").split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+    five = [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+    n = Counter(five)
+    covered = {i + k for i, x in enumerate(five) if n[x] > 1 for k in range(5)}
+    return len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in text or ""), len(lines) - len(set(lines)), len(covered)
+
+
+def test_quality(spark, texts, odd, none):
+    rows = quality.op6_quality(spark, SMALL).collect()
+    for r in rows:
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == brute_quality(texts[r["doc_id"]])
+        assert r["base_failed"] == (r["n_words"] < 10 or 100 * r["n_repeat_words"] > 20 * r["n_words"]) and not (r["base_failed"] and r["kept"])
+    stats = {r["doc_id"]: r for r in quality.base_stats(odd).collect()}
+    assert stats[5]["n_repeat_words"] == 40_000 and stats[1]["n_words"] == stats[3]["n_words"] == 0
+    labels = spark.createDataFrame([(1, None, 1), (None, 0, 0)], "doc_id long, quality int, toxic int")
+    assert quality.judge(none, labels).collect() == [] and quality.judge(odd, labels.limit(0)).count() == 9
+
+
+def test_decision_list_is_learned():
+    cells = [((k,) + (0,) * 5, k % 3, 0 if k > 5 else 10, 10 if k > 5 else 0) for k in range(12)]
+    rules = quality.learn(cells, {c: [float(j) for j in range(12)] if c == "mean_chars" else [] for c in quality.RATIOS})
+    assert len(rules) == 1 and rules[0].conditions == (quality.Condition("mean_chars", True, 5.0),)
+
+
+# Toxicity
+
+
+def test_toxicity_held_out(spark):
+    base = SMALL.replace("sf0.001", "sf0.01")
+    rows = toxicity.op7_toxicity(spark, base).join(spark.read.parquet(f"{base}/labels.parquet"), "doc_id").filter("held_out").collect()
+    good, bad = ([r["score"] for r in rows if r["toxic"] == k] for k in (0, 1))
+    auc = np.mean([(b > g) + 0.5 * (b == g) for g in good for b in bad])
+    assert auc > 0.8 and all(0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for r in rows)
+
+
+def test_toxicity_odd(spark, odd, none):
+    labels = spark.createDataFrame([(1, None, 1)], "doc_id long, quality int, toxic int")
+    model = toxicity.fit(odd, labels)
+    assert {r["score"] for r in toxicity.score(odd, model).collect()} == {0.0}
+    assert toxicity.clean_rows(odd, model).count() == 9 and toxicity.score(none, model).collect() == []
+
+
+def test_isotonic():
+    x, y = toxicity.isotonic(np.array([0.0, 1, 2, 3]), np.array([0.0, 1, 0, 1]))
+    assert (np.diff(y) >= 0).all() and len(x) == 3
+
+
+# Pages
+
+
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        (None, ""), ("", ""), ("<nav><a>x</a></nav>", ""), ("just text", "just text"), ("<p>a &amp; b\n c<p>d<br>e", "a & b c\n\nd e"),
+        ("<body><nav>m</nav><article><h1>T</h1><p>One, two, three.<div class=ad>buy</div><p>More <!-- no --> text<script>x<p>y</script></article><aside>s</aside><footer>f</footer>", "T\n\nOne, two, three.\n\nMore text"),
+        ('<div class="menu"><a>x</a></div><div class="post"><p>Long enough text, with commas, here.</p><ul><li>one<li>two</ul></div><div id="comments"><p>No, no, no</p></div>', "Long enough text, with commas, here.\n\none\n\ntwo"),
+    ],
+)
+def test_page(page, text):
+    assert html.main_text(page) == text
+
+
+def test_pages(spark):
+    pages = {r["page_id"]: r["html"] for r in spark.read.parquet(f"{SMALL}/pages.parquet").collect()}
+    for r in html.op8_html(spark, SMALL).collect():
+        inside = re.search(r"<article>(.*)</article>", pages[r["page_id"]], re.S)[1]
+        blocks = (re.sub(r"\s+", " ", entities.unescape(re.sub(r"</?b>|<br>", "", x))).strip() for x in re.split(r"</?(?:p|h1)>", inside))
+        assert r["text"] == "\n\n".join(filter(None, blocks)) and r["n_chars"] == len(r["text"])
+
+
+# Personal data
+
+EMAIL, IP, CARD, PHONE = (re.compile(p) for p in (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]"))
+
+
+def brute_pii(text):
+    digits = lambda m: re.sub("[^0-9]", "", m[0])
+    out = [("email", m.start(), m.end()) for m in EMAIL.finditer(text)]
+    out += [("ip", m.start(), m.end()) for m in IP.finditer(text) if all(int(p) <= 255 for p in m[0].split("."))]
+    out += [("card", m.start(), m.end()) for m in CARD.finditer(text) if 16 <= len(digits(m)) <= 19 and pii.luhn(digits(m))]
+    return out + [("phone", m.start(), m.end()) for m in PHONE.finditer(text) if 8 <= len(digits(m)) <= 15]
+
+
+def test_pii(texts):
+    rng = np.random.default_rng(7)
+    some = [*texts.values(), *("".join(rng.choice(list("a@.b-+12 3(4)5%_é9"), rng.integers(0, 40))) for _ in range(20_000)), "4111 1111 1111 1111", "1.2.3.4.5.6.7.8", "x@a.b_c@d.e"]
+    for text in some:
+        assert pii.base_spans(text) == brute_pii(text)
+
+
+def test_pii_scores_and_redaction(odd, none):
+    text = "bank DE89370400440532013000, ssn 123-45-6789 and 987-65-4321x mail a.b@c.de"
+    base = pii.base_spans(text)
+    assert [k for k, _, _ in pii.extra_spans(text, base)] == ["iban", "national", "national"]
+    assert pii.extra_spans("number 123-45-6789", []) == [] and not pii.mod97("DE89370400440532013001")
+    assert pii.redact(text).startswith("bank [IBAN], ssn [NATIONAL]") and pii.redact(text).endswith("mail [EMAIL]")
+    assert pii.find(none).collect() == [] and pii.find(odd).count() == 9 and pii.redacted(odd).columns == odd.columns
+    pii.base_spans("1" * 200_000 + "@" * 50_000 + "a" * 200_000)  # linear
+
+
+# Decontamination
+
+
+def test_decontamination(spark, odd, none):
+    items = spark.createDataFrame([(1, "A b c d e f g h i j k"), (2, "one TWO"), (3, None), (4, "..."), (12, "one two")], "item_id long, text string")
+    rows = {r["doc_id"]: r for r in decontaminate.contamination(odd, items).collect()}
+    assert rows[None]["n_hit"] == 11 and rows[4]["n_hit"] == 2 and rows[4]["n_items"] == 2 and not rows[5]["contaminated"]
+    assert rows[4]["items_sha256"] == hashlib.sha256(b"12,2").hexdigest()
+    joined = {r["doc_id"]: r["n_hit"] for r in decontaminate.contamination(odd, items).collect()}
+    monkey = {r["doc_id"]: len({p for h in r["hits"] for p in range(h["at"], h["at"] + h["size"])}) for r in decontaminate.scan(odd, items, max_set=0).collect()}
+    assert joined == monkey
+    assert decontaminate.clean_rows(odd, items).count() == 6 and decontaminate.clean_rows(odd, items).columns == odd.columns
+    assert decontaminate.contamination(none, items).collect() == [] and not any(r["contaminated"] for r in decontaminate.contamination(odd, items.limit(0)).collect())
+    kept = {r["doc_id"]: r["kept_words"] for r in decontaminate.remove_spans(odd, items).collect()}
+    assert kept[4] == [] and kept[None] == ["l", "m", "n"]
