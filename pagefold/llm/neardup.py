@@ -8,8 +8,8 @@
    the similarity falls under the chosen miss probability.
 5. Survivors are verified exactly on the full sets. Each document's pair with its smallest hub comes first; pairs that
    these links already join need no more work.
-6. Buckets whose members are still in several components take further hubs until no pair across components is left
-   that has not been compared.
+6. In buckets whose members are still in several components, those outside the largest one are compared with all
+   members, in turns of bounded size, until no pair across components is left that has not been compared.
 
 Defined cases: null, empty and wordless texts have no shingles and link with nothing; fewer words than a shingle make
 one shingle; repeated rows of an id count once, with one result row each; a null id is left without links and kept;
@@ -35,8 +35,8 @@ NUMER, DENOM = 75, 100
 BANDS, ROWS, BATCH = 32, 4, 32
 #: Chance of losing a pair of exactly the threshold similarity in the Bayesian step.
 MISS = 1e-7
-#: Buckets up to this size compare all pairs across components at once; larger ones take hub after hub.
-SMALL = 32
+#: Pairs that a bucket spanning several components gives in a turn.
+PAIRS = 200_000
 
 
 def shingle_sets(batch: pa.RecordBatch, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -222,33 +222,42 @@ def links(docs: DataFrame, reps: DataFrame) -> tuple[DataFrame, DataFrame]:
     if rest.df.limit(1).count():
         found = common.stored(found.unionByName(exact(rest.df, docs)).distinct(), "links").df
         comp = components(found)
-    # Buckets still split: the members beside the hub, compared in turn. ``turn`` hubs have been used so far.
-    tried = common.stored(alive.df.select("a", "b"), "tried").df
-    turn = 1
-    while True:
-        open_ = _with_component(bands.df, comp, "doc_id", "c")
-        split = open_.groupBy("band", "bucket").agg(F.countDistinct("c").alias("k"), F.count("*").alias("n")).filter("k > 1")
-        members = open_.join(split, ["band", "bucket"]).select("band", "bucket", "doc_id", "c", "n")
-        members = common.stored(members.withColumn("r", F.row_number().over(Window.partitionBy("band", "bucket").orderBy("doc_id"))).filter(F.col("r") > turn), "members")
-        upto = F.when(F.col("n") <= SMALL, F.lit(1 << 30)).otherwise(F.lit(turn + 1))
-        left = members.df.filter(F.col("r") <= upto).select("band", "bucket", F.col("doc_id").alias("a"), F.col("c").alias("ca"))
-        right = members.df.select("band", "bucket", F.col("doc_id").alias("b"), F.col("c").alias("cb"))
-        more = left.join(right, ["band", "bucket"]).filter("a < b and ca <> cb").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
-        more = common.stored(more, "pairs")
-        any_left = members.df.limit(1).count()
-        if any_left and more.df.limit(1).count():
-            kept = common.stored(bayes(more.df, reps), "survivors")
-            if kept.df.limit(1).count():
-                new = exact(kept.df, docs)
-                if new.limit(1).count():
-                    found = common.stored(found.unionByName(new).distinct(), "links").df
-                    comp = components(found)
+    # Buckets still split. Two members of one component need no work, so each pair left has a member outside the
+    # bucket's largest component; these are compared with all members, in turns of a bounded number of pairs.
+    members, turns = _outsiders(bands.df, comp)
+    tried = common.stored(alive.df, "tried").df
+    for turn in range(turns):
+        hubs = members.filter((F.col("r") > turn * F.col("step")) & (F.col("r") <= (turn + 1) * F.col("step"))).select("band", "bucket", F.col("doc_id").alias("x"))
+        met = hubs.join(members.select("band", "bucket", F.col("doc_id").alias("y")), ["band", "bucket"]).filter("x <> y")
+        met = met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
+        more = common.stored(_across(met, comp), "pairs")
+        kept = common.stored(bayes(more.df, reps), "survivors")
+        if kept.df.limit(1).count():
+            new = exact(kept.df, docs)
+            if new.limit(1).count():
+                found = common.stored(found.unionByName(new).distinct(), "links").df
+                comp = components(found)
+        if turn + 1 < turns:
             tried = common.stored(tried.unionByName(more.df), "tried").df
-        big = members.df.filter(F.col("n") > SMALL).limit(1).count()
-        members.drop()
-        if not big:
-            return found, comp
-        turn += 1
+        kept.drop()
+    return found, comp
+
+
+def _outsiders(bands: DataFrame, comp: DataFrame) -> tuple[DataFrame, int]:
+    """(members of buckets that span components, turns): ``r`` numbers those outside a bucket's largest component.
+
+    ``step`` of them are compared in a turn, so that a bucket gives about PAIRS pairs at once, whatever its size.
+    """
+    labelled = common.stored(_with_component(bands, comp, "doc_id", "c"), "labelled")
+    parts = labelled.df.groupBy("band", "bucket", "c").agg(F.count("*").alias("m"))
+    split = parts.groupBy("band", "bucket").agg(F.count("*").alias("k"), F.sum("m").alias("n"), F.max_by("c", F.struct("m", "c")).alias("main")).filter("k > 1")
+    inside = labelled.df.join(split.select("band", "bucket", "n", "main"), ["band", "bucket"])
+    order = Window.partitionBy("band", "bucket").orderBy("doc_id")
+    out = inside.filter("c <> main").withColumn("r", F.row_number().over(order)).unionByName(inside.filter("c = main").withColumn("r", F.lit(None).cast("int")))
+    step = F.greatest(F.lit(16), F.expr(f"cast({PAIRS} div n as int)"))
+    members = common.stored(out.select("band", "bucket", "doc_id", "r", step.alias("step")), "members").df
+    labelled.drop()
+    return members, int(members.agg(F.max(F.expr("(r + step - 1) div step"))).first()[0] or 0)
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:
