@@ -42,7 +42,9 @@ def base_stats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     # Covered words: each repeated window adds what it has beyond the one before it.
     covered = F.aggregate("at", F.struct(F.lit(-5).alias("last"), F.lit(0).alias("n")), lambda a, i: F.struct(i.alias("last"), (a["n"] + F.least(F.lit(5), i - a["last"])).alias("n")), lambda a: a["n"])
     bare = F.translate("t", "\t\n\x0b\x0c\r ", "")
-    n_words, n_chars = F.size("w").cast("long"), F.length(bare).cast("long")
+    # A filter on the results would be pushed down into these arrays and build them anew for each element; the row
+    # number inside keeps it above.
+    n_words, n_chars = F.when(F.monotonically_increasing_id() >= 0, F.size("w").cast("long")), F.length(bare).cast("long")
     d = d.select(
         "doc_id", n_words.alias("n_words"), n_chars.alias("word_chars"), (F.length("t") - F.length(F.translate("t", SYMBOLS, ""))).cast("long").alias("n_symbols"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"), F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"),
