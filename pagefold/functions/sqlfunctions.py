@@ -5,11 +5,12 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pagefold.sources import tables
 
 
-@F.udtf(returnType="page_no bigint, content binary")
+@F.udtf(returnType=T.StructType([T.StructField("page_no", T.LongType()), T.StructField("content", T.BinaryType())]))
 class SplitPages:
     """Pages of a binary value: ``SELECT * FROM t, LATERAL split_pages(content, size)``."""
 
@@ -18,7 +19,7 @@ class SplitPages:
             yield k // size, content[k : k + size]
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def load_gap(stored: pd.Series) -> float:
     """Largest load less the mean load."""
     return float(stored.max() - stored.mean()) if len(stored) else 0.0
