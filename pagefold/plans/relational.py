@@ -477,11 +477,11 @@ def fn_math(s, d):
     return x.select("event_id", F.ceil(v).alias("up"), F.floor(v).alias("down"), F.round(F.log1p(v), 4).alias("l"), F.round(F.log2(v + 1), 4).alias("l2"), F.round(F.pow(v, 2), 2).alias("sq"), F.pmod(u, F.lit(7)).alias("m"), F.shiftright(u, 2).alias("sh"), u.bitwiseAND(6).alias("a"), F.least(v, F.lit(50.0)).alias("lo"), F.greatest(v, F.lit(50.0)).alias("hi"))
 
 
-@query("SELECT vec_id, CAST(len(embedding) AS BIGINT) AS n, round(list_sum(list_transform(embedding[1:4], lambda x: CAST(x AS DOUBLE))), 4) AS head, CAST(len(list_filter(embedding, lambda x: x > 0)) AS BIGINT) AS positive, len(list_filter(embedding, lambda x: x > 3)) > 0 AS any_large FROM embeddings")
+@query("SELECT vec_id, CAST(len(embedding) AS BIGINT) AS n, CAST(list_sum(list_transform(embedding[1:4], lambda x: CAST(floor(CAST(x AS DOUBLE) * 1024) AS BIGINT))) AS BIGINT) AS head, CAST(len(list_filter(embedding, lambda x: x > 0)) AS BIGINT) AS positive, len(list_filter(embedding, lambda x: x > 3)) > 0 AS any_large FROM embeddings")
 def fn_array(s, d):
     x = tables.load(s, d, "embeddings", ["vec_id", "embedding"])
-    head = F.aggregate(F.slice("embedding", 1, 4), F.lit(0.0), lambda a, v: a + v.cast("double"))
-    return x.select("vec_id", F.size("embedding").cast("long").alias("n"), F.round(head, 4).alias("head"), F.size(F.filter("embedding", lambda v: v > 0)).cast("long").alias("positive"), F.exists("embedding", lambda v: v > 3).alias("any_large"))
+    head = F.aggregate(F.slice("embedding", 1, 4), F.lit(0).cast("long"), lambda a, v: a + F.floor(v.cast("double") * 1024))
+    return x.select("vec_id", F.size("embedding").cast("long").alias("n"), head.alias("head"), F.size(F.filter("embedding", lambda v: v > 0)).cast("long").alias("positive"), F.exists("embedding", lambda v: v > 3).alias("any_large"))
 
 
 @query("SELECT user_id, count(*) FILTER (WHERE event_type = 'purchase') AS purchases, count(DISTINCT event_type) AS kinds FROM events GROUP BY user_id")
