@@ -31,7 +31,7 @@ from . import common, packing
 WIDTH = 13
 NULL_ID = -(1 << 62)
 #: Windows of a chunk that are made distinct together before they are dealt out.
-CHUNK = 1 << 21
+CHUNK = 1 << 20
 RUN, HIT = 0, 1
 
 
@@ -172,8 +172,8 @@ class FingerprintIndex:
 
     def __init__(self, spark: SparkSession, width: int = WIDTH, n_buckets: int | None = None, groups: int | None = None, fanout: int = 2) -> None:
         self.spark, self.width, self.fanout = spark, width, fanout
-        self.n_buckets = 1 << ((n_buckets or common.buckets(spark)) - 1).bit_length()
-        self.groups = groups or common.buckets(spark, 2)
+        self.n_buckets = 1 << ((n_buckets or common.buckets(spark, 1)) - 1).bit_length()
+        self.groups = groups or common.buckets(spark, 1)
         self.runs: list[tuple[int, str]] = []  # (level, folder), oldest first
         self.hits: list[str] = []
         self.home = f"{common.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
