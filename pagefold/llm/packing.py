@@ -58,6 +58,13 @@ def unpack_places(data: bytes) -> list[np.ndarray]:
     return [(doc.astype(np.uint64).astype(np.int64) + least), *(r.astype(np.int64) for r in rest)]
 
 
+def unpack_places_narrow(data: bytes) -> list[np.ndarray]:
+    """As ``unpack_places``, the columns beside the ids in the small types that they were packed in."""
+    least = struct.unpack_from("<q", data)[0]
+    doc, *rest = unpack(data[8:])
+    return [(doc.astype(np.uint64).astype(np.int64) + least), *rest]
+
+
 def group_of(doc: np.ndarray, groups: int) -> np.ndarray:
     """Group of a document id; Spark's side is ``group_column``."""
     return ((((doc ^ (doc >> 17)) & ((1 << 31) - 1)) * 2654435761) >> 7) % groups

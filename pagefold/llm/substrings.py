@@ -35,7 +35,9 @@ WIDTH, GRAM = 100, 32
 SPAN = WIDTH - GRAM + 1  # grams in a string
 HOT, MOST_HOT = 2_000, 1_000_000
 NULL_ID = -(1 << 62)
-CHUNK = 1 << 20
+CHUNK = 1 << 18
+#: Text bytes whose prefix sums and gram hashes, about a hundred bytes for each, are in memory at once.
+TEXT_BYTES = 1 << 19
 ASK, FORWARD, SLICES, STRINGS, REMOVED, CANDIDATE, HOT_GRAM = range(7)
 _POS_BITS = 26
 
@@ -124,7 +126,7 @@ def _scan(docs: DataFrame, n_buckets: int, groups: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
-        for batch in common.slices(batches, "text", 2 << 20):
+        for batch in common.slices(batches, "text", TEXT_BYTES):
             data, offsets = common.bytes_of(batch, "text")
             ids = np.asarray(batch.column(0).to_numpy(zero_copy_only=False), np.int64)
             for h, row, *rest in _parts(data, offsets):
@@ -163,9 +165,10 @@ def _repeated(n_buckets: int, groups: int):
             if k == ASK:
                 n = int.from_bytes(b[:4], "little")
                 d, count = packing.unpack(b[4 : 4 + n])
-                parts.append((packing.sums(d), count.astype(np.int64), *packing.unpack_places(b[4 + n :])))
+                parts.append((packing.sums(d), count, *packing.unpack_places_narrow(b[4 + n :])))
         if parts:
             h, count, doc, pos, low, high = (np.concatenate(x) for x in zip(*parts))
+            parts.clear()
             order = np.argsort(h, kind="stable")
             lead = np.ones(len(h), bool)
             lead[1:] = h[order][1:] != h[order][:-1]
@@ -223,7 +226,7 @@ def _cut(n_buckets: int, groups: int, hot: np.ndarray):
         ids = ids[row_order]
         at = 0
         gathered: list[tuple[np.ndarray, ...]] = []
-        for part in common.slices(iter([texts]), "text", 2 << 20):
+        for part in common.slices(iter([texts]), "text", TEXT_BYTES):
             own_ids = ids[at : at + part.num_rows]
             at += part.num_rows
             data, offsets = common.bytes_of(part, "text")
@@ -437,7 +440,8 @@ def deduplicate(docs: DataFrame) -> DataFrame:
     n_buckets = 1 << (common.buckets(spark, 1) - 1).bit_length()
     groups = common.buckets(spark, 1)
     rows = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("key"), "text")
-    found = common.stored(_scan(rows.select("key", "text"), n_buckets, groups).groupBy("bucket").applyInArrow(_repeated(n_buckets, groups), SCHEMA), "grams")
+    asked = 1 << (common.buckets(spark, 2) - 1).bit_length()
+    found = common.stored(_scan(rows.select("key", "text"), asked, groups).groupBy("bucket").applyInArrow(_repeated(asked, groups), SCHEMA), "grams")
     hot = _hot_grams(found.df)
     texts = rows.withColumn("g", packing.group_column(F.col("key"), groups))
     places = found.df.filter(F.col("kind") == CANDIDATE).select(F.col("bucket").alias("g"), "block")
