@@ -343,7 +343,7 @@ def _ordered(groups: int):
     return merge
 
 
-def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: int = 1 << 17) -> list[tuple[int, int, bytes]]:
+def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: int = 1 << 15) -> list[tuple[int, int, bytes]]:
     gram, low, high, doc, pos, data = (np.concatenate(x) for x in zip(*slices))
     size = high - low + WIDTH
     begin = np.cumsum(size) - size
