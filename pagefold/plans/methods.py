@@ -181,6 +181,15 @@ def popular_set_documents(s, d):
     return shown(collective.collective_reduce(e.join(wide, "h", "left_semi"), C8.but(threshold=256))).select("h", "c", "owner")
 
 
+@query()
+def popular_set_documents_whole(s, d):
+    """Every entry takes part: single ones weigh on their owners' load and compete in each truncation.
+
+    ``popular_set_documents`` reduces only what its SQL, which folds row by row, is restricted to.
+    """
+    return shown(collective.collective_reduce(entries(dp(s, d)), C8.but(threshold=256))).select("h", "c", "owner")
+
+
 @query(f"WITH RECURSIVE {t.cp(5)},\n{t.leaves('cp')},\n{t.tree(5, 100)} SELECT h, c, owner FROM top")
 def popular_set_odd_ranks(s, d):
     return shown(collective.collective_reduce(entries(cp(s, d, 5)), C8.but(n_ranks=5, threshold=100))).select("h", "c", "owner")

@@ -7,7 +7,9 @@ import importlib.util
 import pytest
 
 from tests.conftest import SMALL, plain
+from tests.test_merge import by_dictionary
 from pagefold import catalog
+from pagefold.plans import sqltext
 
 NAMES = sorted(catalog.queries())
 
@@ -22,6 +24,18 @@ def test_query(spark, duck, name):
         assert plain(df.columns, rows) == plain(sql.columns, sql.fetchall())
 
 
+def test_whole_documents_are_reduced(spark, duck):
+    """The popular set of all entries, single ones included, equals the dictionary version."""
+    sets: dict[int, set] = {}
+    for rank, h in duck.sql(f"WITH {sqltext.DP} SELECT DISTINCT rank, h FROM dp").fetchall():
+        sets.setdefault(rank, set()).add(h)
+    expected = by_dictionary(sets, 8, 256)
+    got = {r["h"]: (r["c"], r["owner"]) for r in catalog.queries()["popular_set_documents_whole"](spark, SMALL).collect()}
+    assert got == expected
+    restricted = {r["h"]: (r["c"], r["owner"]) for r in catalog.queries()["popular_set_documents"](spark, SMALL).collect()}
+    assert restricted != expected  # what the SQL is restricted to is not the whole job
+
+
 def test_entry(spark):
     import __spark_entry__
 
