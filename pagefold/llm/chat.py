@@ -5,6 +5,10 @@ turn-aligned spans. A span after the first repeats the conversation's system tur
 span before, without loss; each assistant text is under the loss mask once. Control strings in texts are escaped
 reversibly.
 
+No window passes the budget but that of a single turn longer than it. What a span takes anew comes first; the system
+turn is repeated if both fit; then, the latest first, those of the last ``history`` turns of the span before that are
+at most an eighth of the budget, until one does not fit. Longer turns are never repeated.
+
 Defined cases: turns are ordered by (turn, role, text), nulls first as the smallest; a null role or text is empty;
 repeated rows are turns of their own; a turn longer than the budget is a window of its own; a null conversation id is
 a conversation; no rows give no windows.
@@ -50,27 +54,50 @@ def turns(conversations: DataFrame) -> DataFrame:
     return t.select("conv_id", (F.col("base_rows") + F.col("k") - 1).alias("at"), "role", "text", "size", (F.col("base") + F.col("within")).alias("start"))
 
 
+def _system(t: DataFrame) -> DataFrame:
+    """The first system turn of each conversation and the span that has it: c3, system_at, system_text, system_size, own."""
+    first = t.filter(F.col("role") == "system").groupBy("conv_id").agg(F.min_by(F.struct("at", "text", "size", "span"), "at").alias("x"))
+    return first.select(F.col("conv_id").alias("c3"), F.col("x.at").alias("system_at"), F.col("x.text").alias("system_text"), F.col("x.size").alias("system_size"), F.col("x.span").alias("own"))
+
+
+def _spans(t: DataFrame, budget: int) -> DataFrame:
+    """The turns with their span: twice the half budget they begin in, one more for a last turn set apart."""
+    t = t.withColumn("span", 2 * F.floor(F.col("start") / (budget // 2)).cast("long"))
+    system = _system(t).select("c3", "own", "system_size")
+    whole = t.groupBy("conv_id", "span").agg(F.max("at").alias("last"), F.sum("size").alias("fresh"))
+    whole = whole.join(system, F.col("conv_id").eqNullSafe(F.col("c3")), "left")
+    beside = F.when(F.col("span") > F.col("own"), F.col("system_size")).otherwise(0)
+    over = whole.filter(F.col("fresh") + beside > budget).select(F.col("conv_id").alias("c2"), F.col("span").alias("s2"), "last")
+    t = t.join(over, F.col("conv_id").eqNullSafe(F.col("c2")) & (F.col("span") == F.col("s2")), "left")
+    return t.withColumn("span", F.col("span") + F.coalesce((F.col("at") == F.col("last")).cast("long"), F.lit(0))).drop("c2", "s2", "last")
+
+
 def windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTORY) -> DataFrame:
     """One row per window: conv_id, window, text, loss (array of start, end code points), n_context, n_turns.
 
     ``n_context`` turns at the front are repeated ones; ``n_turns`` follow. A span takes the turns that begin within
-    half a budget of tokens, so with turns up to a quarter of it the window keeps to the budget, history included.
+    half a budget of tokens; the last of them, which alone can reach beyond the half, is a span of its own if all do
+    not fit beside the system turn. ``window`` rises within a conversation but is not dense.
     """
-    t = common.stored(turns(conversations).withColumn("span", F.floor(F.col("start") / (budget // 2)).cast("long")), "turns").df
-    spans = t.groupBy("conv_id", "span").agg(F.max("at").alias("last"))
+    t = common.stored(_spans(turns(conversations), budget), "turns").df
+    spans = t.groupBy("conv_id", "span").agg(F.max("at").alias("last"), F.sum("size").alias("fresh"))
     order = Window.partitionBy("conv_id").orderBy("span")
-    spans = spans.select("conv_id", "span", "last", F.lead("span").over(order).alias("next"), F.lag("span").over(order).isNotNull().alias("later"))
-    s = spans.select(F.col("conv_id").alias("c2"), F.col("span").alias("s2"), "last", "next")
-    t2 = t.join(s, F.col("conv_id").eqNullSafe(F.col("c2")) & (F.col("span") == F.col("s2"))).select(*t.columns, "last", "next")
+    spans = spans.select("conv_id", "span", "last", "fresh", F.lead("span").over(order).alias("next"), F.lead("fresh").over(order).alias("next_fresh"))
+    system = _system(t)
+    own = F.col("conv_id").eqNullSafe(F.col("c3"))
+    # Tokens of the system turn that a span repeats; 0 where it is the span's own, comes later or does not fit.
+    fits = lambda span, fresh: F.when((F.col(span) > F.col("own")) & (F.col(fresh) + F.col("system_size") <= budget), F.col("system_size")).otherwise(0)
+    spans = spans.join(system, own, "left").withColumns({"system_here": fits("span", "fresh"), "room": budget - F.col("next_fresh") - fits("next", "next_fresh")})
+    s = spans.select(F.col("conv_id").alias("c2"), F.col("span").alias("s2"), "last", "next", "room")
+    t2 = t.join(s, F.col("conv_id").eqNullSafe(F.col("c2")) & (F.col("span") == F.col("s2"))).select(*t.columns, "last", "next", "room")
     fresh = t.select("conv_id", "span", F.lit(2).alias("part"), "at", "role", "text")
     repeated = t2.filter((F.col("at") > F.col("last") - history) & F.col("next").isNotNull() & (F.col("size") <= budget // 8))
-    repeated = repeated.select("conv_id", F.col("next").alias("span"), F.lit(1).alias("part"), "at", "role", "text")
-    system = t.filter(F.col("role") == "system").groupBy("conv_id").agg(F.min_by(F.struct("at", "role", "text", "span"), "at").alias("x"))
-    system = system.select(F.col("conv_id").alias("c3"), "x.*").withColumnRenamed("span", "own")
-    kept = spans.filter("later").join(system, F.col("conv_id").eqNullSafe(F.col("c3")) & (F.col("span") > F.col("own")))
-    kept = kept.select("conv_id", "span", F.lit(0).alias("part"), "at", "role", "text")
     # The system turn is not repeated a second time as history.
     repeated = repeated.filter(~((F.col("role") == "system") & (F.col("at") == 0)))
+    latest = Window.partitionBy("conv_id", "span").orderBy(F.desc("at")).rowsBetween(Window.unboundedPreceding, 0)
+    repeated = repeated.withColumn("taken", F.sum("size").over(latest)).filter(F.col("taken") <= F.col("room"))
+    repeated = repeated.select("conv_id", F.col("next").alias("span"), F.lit(1).alias("part"), "at", "role", "text")
+    kept = spans.filter("system_here > 0").select("conv_id", "span", F.lit(0).alias("part"), F.col("system_at").alias("at"), F.lit("system").alias("role"), F.col("system_text").alias("text"))
     rows = fresh.unionByName(repeated).unionByName(kept)
     head = F.concat(F.lit(START), F.replace(escape(F.col("role")), F.lit("\n"), F.lit("\\\n")), F.lit("\n"))
     rows = rows.select("conv_id", "span", "part", "at", head.alias("head"), escape(F.col("text")).alias("body"), ((F.col("part") == 2) & (F.col("role") == "assistant")).alias("loss"))

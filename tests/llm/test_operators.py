@@ -192,6 +192,34 @@ def test_chat(spark, duck):
     assert chat.digests(chat.windows(df.limit(0))).collect() == []
 
 
+def test_chat_keeps_to_the_budget(spark):
+    """System turn, history and fresh turns together; a turn over the budget is alone."""
+    text = lambda size: "x" * (4 * (size - 4))
+    cases = {
+        1: [("user", 400), ("assistant", 100), ("user", 3000), ("assistant", 100)],
+        2: [("system", 300), *[("user", 256), ("assistant", 250)] * 8],
+        3: [("system", 900), ("user", 500), ("assistant", 120), ("user", 120), ("assistant", 900)],
+        4: [("system", 100), *[("user", 128), ("assistant", 128)] * 8, ("user", 1000), ("assistant", 1024), ("user", 1025)],
+        5: [("user", 2000), ("assistant", 2000)],
+    }
+    rows = [(c, k, role, text(size)) for c, turns in cases.items() for k, (role, size) in enumerate(turns)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    windows = chat.windows(df).collect()
+    sizes: dict[int, list] = {}
+    for w in sorted(windows, key=lambda w: (w["conv_id"], w["window"])):
+        bodies = [p.split("\n", 1) for p in w["text"].split(chat.START)[1:]]
+        got = [(role, len(body.removesuffix(f"{chat.END}\n")) // 4 + 4) for role, body in bodies]
+        assert sum(n for _, n in got) <= chat.BUDGET or len(got) == 1
+        assert len(got) == w["n_context"] + w["n_turns"]
+        sizes.setdefault(w["conv_id"], []).append((got[: w["n_context"]], got[w["n_context"] :]))
+    for c, turns in cases.items():
+        assert [x for _, fresh in sizes[c] for x in fresh] == turns
+    assert [[n for _, n in fresh] for _, fresh in sizes[1]] == [[400, 100], [3000], [100]]
+    assert all(context[0] == ("system", 300) for context, _ in sizes[2][1:])
+    # The latest turns of the span before that fit, beside the system turn if that fits.
+    assert [[n for _, n in context] for context, _ in sizes[3]] == [[], [], [900], [900], [120]]
+
+
 # Tokens
 
 
