@@ -5,7 +5,7 @@ task carries; each document's word windows are looked up in it inside the scan,
 themselves, and documents or word spans with hits are removed. No document is exploded: only verified hits are.
 
 Defined cases: null or wordless texts have no words, no window and no hit; items without words have no window; equal
-items each count; repeated document rows are judged one by one; an empty table on either side gives no hits; columns
+items each count; items with a null id count as one item, which adds nothing to the digest of the ids; repeated document rows are judged one by one; an empty table on either side gives no hits; columns
 other than the id and the text are ignored, whatever their names.
 """
 
@@ -104,12 +104,17 @@ def scan(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id",
     base = base.withColumn("wh", F.transform("w", lambda w: F.xxhash64(w)))
     found = base.select("row", "doc_id", F.size("w").alias("n_words"), F.explode_outer(_hits(by_size)).alias("hit"))
     found = found.select("row", "doc_id", "n_words", "hit.at", "hit.size", "hit.gram")
-    verified = found.join(F.broadcast(windows.select("item_id", "gram")), "gram", "left")
+    verified = found.join(F.broadcast(_marked(windows)), "gram", "left")
     return _gather(verified)
 
 
+def _marked(windows: DataFrame) -> DataFrame:
+    """The windows with a mark that tells a match from none, whatever the item's id."""
+    return windows.select("item_id", "gram", F.lit(True).alias("matched"))
+
+
 def _gather(verified: DataFrame) -> DataFrame:
-    hit = F.when(F.col("item_id").isNotNull(), F.struct("at", "size", "item_id"))
+    hit = F.when(F.col("matched"), F.struct("at", "size", "item_id"))
     return verified.groupBy("row", "doc_id", "n_words").agg(F.collect_set(hit).alias("hits")).drop("row")
 
 
@@ -123,7 +128,7 @@ def _scan_by_join(base: DataFrame, windows: DataFrame) -> DataFrame:
     base = base.withColumn("wh", F.transform("w", lambda w: F.xxhash64(w)))
     grams = F.flatten(F.array(*[_grams_of(size) for size in sizes]))
     every = base.select("row", "doc_id", F.size("w").alias("n_words"), F.explode_outer(grams).alias("g")).select("row", "doc_id", "n_words", "g.*")
-    return _gather(every.join(windows.select("item_id", "gram"), "gram", "left"))
+    return _gather(every.join(_marked(windows), "gram", "left"))
 
 
 def contamination(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:

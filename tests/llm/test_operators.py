@@ -368,3 +368,14 @@ def test_decontamination(spark, odd, none):
     assert decontaminate.contamination(none, items).collect() == [] and not any(r["contaminated"] for r in decontaminate.contamination(odd, items.limit(0)).collect())
     kept = {r["doc_id"]: r["kept_words"] for r in decontaminate.remove_spans(odd, items).collect()}
     assert kept[4] == [] and kept[None] == ["l", "m", "n"]
+
+
+def test_decontamination_of_a_null_item(spark, odd):
+    """Its windows count, as in the SQL and in the pipeline's stage."""
+    items = spark.createDataFrame([(None, "one two"), (None, "a b c d e f g h i j k"), (3, "a b c d e f g h i j")], "item_id long, text string")
+    rows = {r["doc_id"]: r for r in decontaminate.contamination(odd, items).collect()}
+    assert rows[4]["contaminated"] and rows[4]["n_hit"] == 2 and rows[4]["n_items"] == 1 and rows[4]["items_sha256"] == hashlib.sha256(b"").hexdigest()
+    assert rows[None]["n_hit"] == 11 and rows[None]["n_items"] == 2 and rows[None]["items_sha256"] == hashlib.sha256(b"3").hexdigest()
+    joined = {r["doc_id"]: len(r["hits"]) for r in decontaminate.scan(odd, items, max_set=0).collect()}
+    assert joined == {r["doc_id"]: len(r["hits"]) for r in decontaminate.scan(odd, items).collect()} and joined[4] == 1 and joined[None] == 3
+    assert {r["doc_id"] for r in decontaminate.clean_rows(odd, items).collect()} == {k for k, r in rows.items() if not r["contaminated"]}
