@@ -74,6 +74,21 @@ def stored(df: DataFrame, label: str) -> Stored:
     return Stored(df, label)
 
 
+def row_keys(docs: DataFrame, null_id: int) -> DataFrame:
+    """(doc_id, key, text): each row's own key, in the order of the ids; the id itself where no two rows share one.
+
+    Rows that share an id, and those without one, come in the order of a digest of their texts.
+    """
+    own = F.col("doc_id").cast("long")
+    rows = docs.select("doc_id", F.coalesce(own, F.lit(null_id)).alias("key"), "text")
+    if rows.groupBy("key").count().filter("count > 1").isEmpty():
+        return rows
+    # The tie spreads equal rows over partitions.
+    rows = docs.select("doc_id", "text", F.sha2(text_or_empty("text").cast("binary"), 256).alias("digest"), F.monotonically_increasing_id().alias("tie"))
+    rows = rows.orderBy(own.asc_nulls_first(), "digest", "tie")
+    return stored(rows.select("doc_id", F.monotonically_increasing_id().alias("key"), "text"), "rows").df
+
+
 def buckets(spark: SparkSession, factor: int = 8) -> int:
     """Hash buckets for packed shuffles: they follow ``spark.sql.shuffle.partitions``, which is set by input size."""
     return max(64, factor * int(spark.conf.get("spark.sql.shuffle.partitions")))

@@ -14,9 +14,9 @@ selects it. Four steps:
    Grams with several slices have the strings inside them sorted the same way, and runs of equal strings found.
 4. Removed ranges return to their group of documents and are cut out.
 
-Defined cases: null and empty texts have no bytes; texts under ``WIDTH`` bytes keep all; rows that share an id are
-versions of one document: they share their places, which are no repeats of each other, and their removed ranges; a
-null id is the smallest; an empty table gives an empty result; other columns are ignored.
+Defined cases: null and empty texts have no bytes; texts under ``WIDTH`` bytes keep all; each row is a document
+of its own, and rows that share an id, or have none, are ordered by a digest of their texts; a null id is the smallest;
+an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -439,7 +439,7 @@ def deduplicate(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     n_buckets = 1 << (common.buckets(spark, 1) - 1).bit_length()
     groups = common.buckets(spark, 1)
-    rows = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("key"), "text")
+    rows = common.row_keys(docs, NULL_ID)
     asked = 1 << (common.buckets(spark, 2) - 1).bit_length()
     found = common.stored(_scan(rows.select("key", "text"), asked, groups).groupBy("bucket").applyInArrow(_repeated(asked, groups), SCHEMA), "grams")
     hot = _hot_grams(found.df)

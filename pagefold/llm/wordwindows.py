@@ -10,8 +10,8 @@ What is shuffled are packed blocks of sorted hashes, about ten bytes a window; a
 documents takes one entry in each chunk.
 
 Defined cases: null and empty texts have no words; a document of fewer than ``width`` words has no window and keeps
-all; rows that share an id are versions of one document and share their removed positions; a null id is the smallest;
-an empty table gives an empty result; other columns are ignored.
+all; each row is a document of its own, and rows that share an id, or have none, are ordered by a digest of their texts;
+a null id is the smallest; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -278,7 +278,7 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, batches: int = 3) -> DataFr
     The table goes through the index in ``batches`` parts of rising ids, as a stream of deliveries would.
     """
     spark = docs.sparkSession
-    rows = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("key"), "text")
+    rows = common.row_keys(docs, NULL_ID)
     marks = rows.agg(F.percentile_approx("key", [k / batches for k in range(1, batches)], 10_000)).first()[0] if batches > 1 else None
     index = FingerprintIndex(spark, width)
     low = None

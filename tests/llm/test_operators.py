@@ -127,6 +127,35 @@ def test_substrings_odd(odd, none):
     assert substrings.deduplicate(none).collect() == []
 
 
+def _shared_ids():
+    """Rows that share an id or have none, and the same rows numbered by id and text digest."""
+    rng = np.random.default_rng(8)
+    words = lambda k: " ".join(f"w{x}" for x in rng.integers(0, 10**6, k))
+    a, b = words(40), words(30)
+    rows = [(None, f"{words(25)} {a}"), (None, f"{a} {words(20)} {b}"), (5, f"{words(30)} {b}"), (5, f"{b} {words(5)} {a}"), (5, words(60)), (7, a), (7, a), (None, b), (9, None), (9, "")]
+    ordered = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, hashlib.sha256((r[1] or "").encode()).hexdigest()))
+    return rows, list(enumerate(r[1] for r in ordered)), [r[0] for r in ordered]
+
+
+def test_substrings_of_rows_that_share_an_id(spark):
+    rows, numbered, ids = _shared_ids()
+    got = [tuple(r) for r in substrings.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    assert sorted(got, key=str) == sorted(((ids[k], *x) for k, x in brute_bytes(numbered).items()), key=str)
+
+
+def test_word_windows_of_rows_that_share_an_id(spark):
+    rows, numbered, ids = _shared_ids()
+    width, seen, expected = wordwindows.WIDTH, set(), []
+    for k, text in numbered:
+        w = (text or "").split()
+        own = {i: tuple(w[i : i + width]) for i in range(len(w) - width + 1)}
+        gone = {p for i, x in own.items() if x in seen for p in range(i, i + width)}
+        seen |= set(own.values())
+        expected.append((ids[k], len(w), len(gone), hashlib.sha256(" ".join(x for p, x in enumerate(w) if p not in gone).encode()).hexdigest()))
+    got = [tuple(r) for r in wordwindows.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
+    assert sorted(got, key=str) == sorted(expected, key=str) and any(r[2] for r in got)
+
+
 def test_deep_shallow_order():
     rng = np.random.default_rng(1)
     rows = rng.integers(97, 99, (3000, 40)).astype(np.uint8)
