@@ -145,13 +145,16 @@ def contamination(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
 def clean_rows(docs: DataFrame, items: DataFrame, n: int = 10, max_set: int = MAX_SET) -> DataFrame:
     """The document rows without any test window, with all their columns and no shuffle.
 
-    A hash hit is verified in the same row against the set of the windows' texts.
+    A hash hit is verified in the same row against the set of the windows' texts. Beyond ``max_set`` windows rows go by
+    a digest of their text, which alone decides; ids play no part in either case.
     """
     windows = common.stored(test_windows(items, n), "windows").df
     by_size = _set_of(windows, max_set)
     if by_size is None:
-        dirty = scan(docs, items, n, max_set=max_set).filter(F.size("hits") > 0).select("doc_id").distinct()
-        return docs.join(dirty, "doc_id", "left_anti")
+        key = F.sha2(docs["text"].cast("binary"), 256)
+        dirty = scan(docs.select(key.alias("key"), "text"), items, n, "key", max_set=max_set).filter(F.size("hits") > 0).select(F.col("doc_id").alias("key")).distinct()
+        keyed = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("doc"), key.alias("key"))
+        return keyed.join(dirty, "key", "left_anti").select("doc.*")
     if not by_size:
         return docs
     texts = F.split(F.lit("\x00".join(r[0] for r in windows.select(F.array_join("gram", " ")).distinct().collect())), "\x00")

@@ -399,6 +399,16 @@ def test_decontamination(spark, odd, none):
     assert kept[4] == [] and kept[None] == ["l", "m", "n"]
 
 
+def test_clean_rows_alike_on_both_sides_of_the_limit(spark):
+    """Null and repeated ids: each row is judged by its own text, whatever the number of test windows."""
+    items = spark.createDataFrame([(1, "one two"), (2, "a b c d e f g h i j k")], "item_id long, text string")
+    rows = [(None, "say one two"), (None, "clean"), (4, "one two"), (4, "two one"), (5, None), (None, None), (6, "A b c d e f g h i j"), (7, ""), (4, "two one")]
+    docs = spark.createDataFrame([(*r, k) for k, r in enumerate(rows)], "doc_id long, text string, key long")
+    for max_set in (decontaminate.MAX_SET, 0):
+        left = decontaminate.clean_rows(docs, items, max_set=max_set)
+        assert left.columns == docs.columns and sorted(r["key"] for r in left.collect()) == [1, 3, 4, 5, 7, 8]
+
+
 def test_decontamination_of_a_null_item(spark, odd):
     """Its windows count, as in the SQL and in the pipeline's stage."""
     items = spark.createDataFrame([(None, "one two"), (None, "a b c d e f g h i j k"), (3, "a b c d e f g h i j")], "item_id long, text string")
