@@ -449,7 +449,11 @@ def workload_rank_scaling(s, d):
 
 @query()
 def workload_weak_scaling(s, d):
-    return w.sweep(lambda c: w.state_grid(s, d, c, users_per_rank=18).filter("ckpt_id = 2"), {f"n={n}": C8.but(n_ranks=n, threshold=64) for n in (1, 2, 4, 8)})
+    """As many users for each process that the largest setting takes all of the table."""
+    sizes = (1, 2, 4, 8)
+    users = tables.load(s, d, "events", ["user_id"]).agg(F.max("user_id")).first()[0]
+    per_rank = -(-((users or 0) + 1) // sizes[-1])
+    return w.sweep(lambda c: w.state_grid(s, d, c, users_per_rank=per_rank).filter("ckpt_id = 2"), {f"n={n}": C8.but(n_ranks=n, threshold=64) for n in sizes})
 
 
 @query("SELECT 0 AS dangling WHERE false")

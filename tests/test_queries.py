@@ -9,7 +9,7 @@ import pytest
 from tests.conftest import SMALL, plain
 from tests.test_merge import by_dictionary
 from pagefold import catalog
-from pagefold.plans import sqltext
+from pagefold.plans import sqltext, workloads
 
 NAMES = sorted(catalog.queries())
 
@@ -36,6 +36,24 @@ def test_whole_documents_are_reduced(spark, duck):
     assert restricted != expected  # what the SQL is restricted to is not the whole job
 
 
+@pytest.mark.parametrize("users", [30, 203])
+def test_weak_scaling_takes_every_user(spark, tmp_path, monkeypatch, users):
+    """The largest setting has a cell for each user and event type, at any number of users."""
+    rows = [(k % users, "ab"[k % 2], float(k % 101)) for k in range(6 * users)]
+    df = spark.createDataFrame(rows, "user_id long, event_type string, value double")
+    df.selectExpr("*", "timestamp_ntz'2024-01-02 00:00:00' AS ts").write.parquet(f"{tmp_path}/events.parquet")
+    grid, cells = workloads.state_grid, {}
+
+    def seen(s, d, c, **more):
+        out = grid(s, d, c, **more)
+        cells[c.n_ranks] = out.filter("ckpt_id = 2").count()
+        return out
+
+    monkeypatch.setattr(workloads, "state_grid", seen)
+    catalog.queries()["workload_weak_scaling"](spark, str(tmp_path))
+    assert sorted(cells) == [1, 2, 4, 8] and cells[1] < cells[2] < cells[4] < cells[8] == 2 * users
+
+
 def test_entry(spark):
     import __spark_entry__
 
