@@ -54,6 +54,14 @@ def test_weak_scaling_takes_every_user(spark, tmp_path, monkeypatch, users):
     assert sorted(cells) == [1, 2, 4, 8] and cells[1] < cells[2] < cells[4] < cells[8] == 2 * users
 
 
+def test_bench_overhead():
+    import bench
+
+    times = {f"{case}_{a}": t for case in ("best", "grid") for a, t in [("none", 0.5), ("full", 0.6), ("dirty", 0.5), ("local", 0.75), ("collective", 2.0)]}
+    got = bench.overhead(times)
+    assert len(got) == 8 and got["grid_dirty"] == 0 and got["best_local"] == 50 and got["grid_collective"] == 300
+
+
 def test_entry(spark):
     import __spark_entry__
 
