@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Text bytes that Python handles at once; a longer text makes a batch of its own.
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 1 << 20
 #: Word separators of the documents' word contracts: space, tab, line feed, VT, FF, CR.
 SPACE_BYTES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
 WORD_SPACE = r"[\x20\x09-\x0D]+"
@@ -24,20 +24,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that all executors reach: ``spark.checkpoint.dir``; set to a temporary one only if unset (local tests)."""
-    got = spark.conf.get("spark.checkpoint.dir", None)
-    if not got:
-        known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if known.isDefined():
-            return known.get()
+    """Folder that all executors reach: ``spark.checkpoint.dir``. Unset, a local master gets a temporary one (tests)."""
+    context = spark.sparkContext._jsc.sc()
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        if context.getCheckpointDir().isDefined():
+            return context.getCheckpointDir().get()
+        if not context.isLocal():
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         import tempfile
 
-        got = "file://" + tempfile.mkdtemp(prefix="pagefold-")
-        spark.sparkContext.setCheckpointDir(got)
-        return spark.sparkContext._jsc.sc().getCheckpointDir().get()
-    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(got)
-    return got
+        named = "file://" + tempfile.mkdtemp(prefix="pagefold-")
+    if not context.getCheckpointDir().isDefined():
+        spark.sparkContext.setCheckpointDir(named)
+    return named if spark.conf.get("spark.checkpoint.dir", None) else context.getCheckpointDir().get()
 
 
 _CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
@@ -65,28 +65,50 @@ class Stored:
         self.df = self.spark.read.schema(df.schema).parquet(self.path)
 
     def drop(self) -> None:
-        jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(self.path)
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+        delete(self.spark, self.path)
+
+
+def hadoop_path(spark: SparkSession, path: str):
+    """(path, its file system), through Spark's own readers of stores."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p, p.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    p, fs = hadoop_path(spark, path)
+    return fs.exists(p)
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    p, fs = hadoop_path(spark, path)
+    fs.delete(p, True)
 
 
 def stored(df: DataFrame, label: str) -> Stored:
     return Stored(df, label)
 
 
-def row_keys(docs: DataFrame, null_id: int) -> DataFrame:
-    """(doc_id, key, text): each row's own key, in the order of the ids; the id itself where no two rows share one.
+def row_keys(docs: DataFrame, null_id: int) -> tuple[DataFrame, bool]:
+    """(doc_id, key, text): each row's own key, in the order of the ids; the id itself (True) where no two rows share one.
 
     Rows that share an id, and those without one, come in the order of a digest of their texts.
     """
     own = F.col("doc_id").cast("long")
     rows = docs.select("doc_id", F.coalesce(own, F.lit(null_id)).alias("key"), "text")
     if rows.groupBy("key").count().filter("count > 1").isEmpty():
-        return rows
+        return rows, True
     # The tie spreads equal rows over partitions.
     rows = docs.select("doc_id", "text", F.sha2(text_or_empty("text").cast("binary"), 256).alias("digest"), F.monotonically_increasing_id().alias("tie"))
     rows = rows.orderBy(own.asc_nulls_first(), "digest", "tie")
-    return stored(rows.select("doc_id", F.monotonically_increasing_id().alias("key"), "text"), "rows").df
+    return stored(rows.select("doc_id", F.monotonically_increasing_id().alias("key"), "text"), "rows").df, False
+
+
+def key_between(own: bool, low: int | None, high: int | None) -> Column:
+    """low < key <= high (None: no bound) for the rows of ``row_keys``, on a column that a scan can filter by."""
+    c = F.col("doc_id" if own else "key")
+    if high is None:
+        return c > low if low is not None else F.lit(True)
+    return (c > low) & (c <= high) if low is not None else c.isNull() | (c <= high)
 
 
 def buckets(spark: SparkSession, factor: int = 8) -> int:
@@ -161,6 +183,8 @@ def _random_table(seed: int) -> np.ndarray:
 
 
 _TABLE = _random_table(20240131)
+#: For a second hash of the same bytes that shares no number with the first.
+OTHER_TABLE = _random_table(987654321)
 #: An odd multiplier and its inverse modulo 2^64.
 _MULT = 0x9E3779B97F4A7C15
 _INV = pow(_MULT, -1, 1 << 64)
@@ -211,7 +235,3 @@ def rolling(values: np.ndarray, width: int, mult: int = 0xD1342543DE82EF95) -> n
         h *= np.uint64(mult)
         h += values[k : k + n]
     return mix(h)
-
-
-def map_arrow(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    return df.mapInArrow(fn, schema)

@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import struct
+from collections.abc import Callable, Iterator
 
 import numpy as np
+import pyarrow as pa
 import zstandard
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 
 def pack(*columns: np.ndarray) -> bytes:
@@ -71,8 +75,6 @@ def group_of(doc: np.ndarray, groups: int) -> np.ndarray:
 
 
 def group_column(doc, groups: int):
-    from pyspark.sql import functions as F
-
     d = doc.cast("long")
     mixed = F.shiftright(d.bitwiseXOR(F.shiftright(d, 17)).bitwiseAND(F.lit((1 << 31) - 1)) * F.lit(2654435761), 7)
     return F.pmod(mixed, F.lit(groups)).cast("int")
@@ -85,3 +87,47 @@ def split(keys: np.ndarray) -> list[tuple[int, int, int]]:
     cut = np.flatnonzero(np.diff(keys)) + 1
     begin, end = [0, *cut.tolist()], [*cut.tolist(), len(keys)]
     return list(zip(keys[begin].tolist(), begin, end))
+
+
+def past_blocks(texts: DataFrame, blocks: DataFrame, fn: Callable[[list[bytes], Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """``fn`` for each group ``g``: the group's packed blocks, then its texts as a stream of batches.
+
+    texts: g and columns of its own, one of them ``text``. blocks: g, block. Only a group's blocks are in memory.
+    """
+    own = [c for c in texts.columns if c != "g"]
+    rows = texts.select("g", F.lit(None).cast("binary").alias("block"), *own)
+    rows = rows.unionByName(blocks.select("g", "block", *(F.lit(None).cast(texts.schema[c].dataType).alias(c) for c in own)))
+    # A group's blocks come first.
+    rows = rows.withColumn("is_text", F.col("block").isNull()).repartition("g").sortWithinPartitions("g", "is_text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = _by_key(batches)
+        part = next(parts, None)
+        while part is not None:
+            g, held = part[0], []
+            while part is not None and part[0] == g and part[1].column(1).null_count == 0:
+                held += part[1].column(1).to_pylist()
+                part = next(parts, None)
+
+            def own_texts() -> Iterator[pa.RecordBatch]:
+                nonlocal part
+                while part is not None and part[0] == g:
+                    yield part[1]
+                    part = next(parts, None)
+
+            rest = own_texts()
+            yield from fn(held, rest)
+            for _ in rest:  # what fn had no need of
+                pass
+
+    return rows.mapInArrow(run, schema)
+
+
+def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.RecordBatch]]:
+    """(g, rows of it): all blocks or all texts; from batches sorted by group."""
+    for batch in batches:
+        if batch.num_rows:
+            g, is_text = batch.column(0).to_numpy(), batch.column(1).is_null().to_numpy(zero_copy_only=False)
+            cut = np.flatnonzero((g[1:] != g[:-1]) | (is_text[1:] != is_text[:-1])) + 1
+            for a, b in zip([0, *cut.tolist()], [*cut.tolist(), len(g)]):
+                yield int(g[a]), batch.slice(a, b - a)

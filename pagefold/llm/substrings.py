@@ -6,14 +6,19 @@ content alone, so equal strings have equal anchors at equal offsets; an anchor s
 selects it. Four steps:
 
 1. Scan: anchors (about one in 35 bytes) go to buckets by gram hash, made distinct within a chunk; only grams that
-   occur twice or more stay, as candidate places. The commonest grams, at most ``MOST_HOT`` of them, are listed as hot.
-2. The candidates meet their texts again, by group of documents. A candidate's slice (all bytes of all its strings) is
-   made distinct within the group and goes to the bucket of its gram. For hot grams single strings are hashed instead,
-   made distinct and dealt by string, so that no bucket holds a hot gram's every context.
+   occur twice or more stay, as candidate places.
+2. The candidates meet their texts again, by group of documents. A candidate's slice (all bytes of all its strings) goes
+   to the bucket of its core, the bytes that all its strings share. The core of a whole run is its gram. The runs of
+   common grams are cut into shorter ones, whose cores are longer (up to 96 of a string's 100 bytes), so a common gram is
+   dealt by the bytes around it. Equal slices of a chunk are found by ordering them, and go once.
 3. A bucket's slices are put in order by deep-shallow sorting: runs of equal slices are whole repeats of the first.
-   Grams with several slices have the strings inside them sorted the same way, and runs of equal strings found.
+   Cores with several slices have the strings inside them sorted the same way, and runs of equal strings found.
 4. Removed ranges return to their group of documents and are cut out.
 
+Whether strings are equal is decided by ordering their bytes alone; hashes choose anchors and deal slices out. Texts
+stream past the places of their group. Which grams are common is a broadcast list of at most ``MOST_COMMON``, so a gram
+that is not on it occurs less often than one in ``MOST_COMMON`` anchors.
+
 Defined cases: null and empty texts have no bytes; texts under ``WIDTH`` bytes keep all; each row is a document
 of its own, and rows that share an id, or have none, are ordered by a digest of their texts; a null id is the smallest;
 an empty table gives an empty result; other columns are ignored.
@@ -33,12 +38,18 @@ from . import common, deepshallow, packing
 
 WIDTH, GRAM = 100, 32
 SPAN = WIDTH - GRAM + 1  # grams in a string
-HOT, MOST_HOT = 2_000, 1_000_000
+#: From how many occurrences of a gram its runs are cut to how many starts.
+COMMON = ((1 << 11, 23), (1 << 14, 5))
+MOST_COMMON = 1_000_000
 NULL_ID = -(1 << 62)
 CHUNK = 1 << 18
 #: Text bytes whose prefix sums and gram hashes, about a hundred bytes for each, are in memory at once.
 TEXT_BYTES = 1 << 19
-ASK, FORWARD, SLICES, STRINGS, REMOVED, CANDIDATE, HOT_GRAM = range(7)
+#: Bytes of slices that are made distinct together.
+SLICE_BYTES = 1 << 23
+#: Rows that are ordered at once.
+AT_ONCE = 1 << 15
+ASK, FORWARD, SLICES, REMOVED, CANDIDATE, COMMON_GRAM = range(6)
 _POS_BITS = 26
 
 
@@ -154,8 +165,8 @@ def _parts(data: np.ndarray, offsets: np.ndarray, limit: int = 1 << (_POS_BITS -
             yield h, row + r, pos + k, low, high
 
 
-def _repeated(n_buckets: int, groups: int):
-    """A bucket's requests: the places of grams that occur twice or more, and the hot grams."""
+def _repeated(groups: int, least: int):
+    """A bucket's requests: the places of grams that occur twice or more, and the common grams."""
 
     def merge(t: pa.Table) -> pa.Table:
         kinds, blocks = t.column("kind").to_pylist(), t.column("block").to_pylist()
@@ -177,200 +188,185 @@ def _repeated(n_buckets: int, groups: int):
             own = order[total[run] > 1]
             if len(own):
                 rows += _by_group(CANDIDATE, groups, None, doc[own], pos[own], low[own], high[own])
-            hot = total >= HOT
-            if hot.any():
-                grams = h[order][lead][hot]
-                rows += [(0, HOT_GRAM, packing.pack(grams, total[hot]))]
+            often = total >= least
+            if often.any():
+                rows += [(0, COMMON_GRAM, packing.pack(h[order][lead][often], total[often]))]
         return _table(rows)
 
     return merge
 
 
-def _hot_grams(found: DataFrame) -> np.ndarray:
-    """Sorted hashes of the commonest grams: at most MOST_HOT, so the list has a bound at any size of input."""
+def _common_grams(found: DataFrame, classes: tuple[tuple[int, int], ...], most: int) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted hashes of the commonest grams, starts in each of their runs): at most ``most`` at any size of input."""
+
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for b in batch.column(0).to_pylist():
                 h, n = packing.unpack(b)
                 yield pa.record_batch([pa.array(h.view(np.int64)), pa.array(n.astype(np.int64))], ["h", "n"])
 
-    top = found.filter(F.col("kind") == HOT_GRAM).select("block").mapInArrow(rows, "h long, n long").orderBy(F.desc("n"), "h").limit(MOST_HOT)
-    return np.sort(np.array([r[0] for r in top.collect()], np.int64).view(np.uint64))
+    top = found.filter(F.col("kind") == COMMON_GRAM).select("block").mapInArrow(rows, "h long, n long").orderBy(F.desc("n"), "h").limit(most).toArrow()
+    h, n = top.column("h").to_numpy().view(np.uint64), top.column("n").to_numpy()
+    width = np.full(len(h), SPAN, np.int64)
+    for least, starts in classes:
+        width[n >= least] = starts
+    order = np.argsort(h)
+    return h[order], width[order]
 
 
 def _ragged(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """The slices, joined."""
-    ends = np.cumsum(sizes)
-    return data[np.repeat(starts - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)]
+    view = memoryview(np.ascontiguousarray(data))
+    return np.frombuffer(b"".join([view[a:b] for a, b in zip(starts.tolist(), (starts + sizes).tolist())]), np.uint8)
+
+
+def _repeat(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(index of each count's items, their number within the count)."""
+    owner = np.repeat(np.arange(len(counts)), counts)
+    return owner, np.arange(len(owner)) - np.repeat(np.cumsum(counts) - counts, counts)
+
 
+def _runs(gram: np.ndarray, low: np.ndarray, high: np.ndarray, often: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, ...]:
+    """(candidate, low, high, offset of the core, its size) of the runs that candidates are cut into.
 
-_OTHER = common._random_table(987654321)
+    Classes of starts are fixed for a gram, and the core follows from the class, so equal strings have equal cores.
+    """
+    grams, widths = often
+    width = np.full(len(gram), SPAN, np.int64)
+    if len(grams):
+        at = np.minimum(np.searchsorted(grams, gram), len(grams) - 1)
+        width = np.where(grams[at] == gram, widths[at], width)
+    owner, step = _repeat(high // width - low // width + 1)
+    width = width[owner]
+    begin = (low[owner] // width + step) * width
+    end = np.minimum(begin + width, SPAN) - 1
+    return owner, np.maximum(low[owner], begin), np.minimum(high[owner], end), begin, WIDTH - (end - begin)
 
 
-def _cut(n_buckets: int, groups: int, hot: np.ndarray):
-    """A group's texts and candidates: distinct slices, and strings of hot grams, for the buckets; repeats are removed."""
+def _cut(n_buckets: int, groups: int, often):
+    """For a group's candidates, then its texts: distinct slices for the buckets; repeats within a chunk are removed."""
     shift = np.uint64(64 - (n_buckets - 1).bit_length())
 
-    def cut(docs: pa.Table, places: pa.Table) -> pa.Table:
-        if not docs.num_rows or not places.num_rows:
-            return _table([])
-        docs = docs.combine_chunks()
-        ids = np.asarray(docs.column("key").to_numpy(), np.int64)
-        doc, pos, low, high = (np.concatenate(x) for x in zip(*(packing.unpack_places(b) for b in places.column("block").to_pylist())))
+    def cut(blocks: list[bytes], texts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if not blocks:
+            return
+        doc, pos, low, high = (np.concatenate(x) for x in zip(*map(packing.unpack_places, blocks)))
         order = np.lexsort((pos, doc))
         doc, pos, low, high = doc[order], pos[order], low[order], high[order]
-        row_order = np.argsort(ids, kind="stable")
-        out: list[tuple[int, int, bytes]] = []
-        # Texts are handled some at a time: prefix sums take sixteen bytes for each of theirs.
-        texts = pa.record_batch([docs.column("text").chunk(0) if docs.column("text").num_chunks else pa.array([], pa.string())], ["text"]).take(pa.array(row_order))
-        ids = ids[row_order]
-        at = 0
         gathered: list[tuple[np.ndarray, ...]] = []
-        for part in common.slices(iter([texts]), "text", TEXT_BYTES):
-            own_ids = ids[at : at + part.num_rows]
-            at += part.num_rows
+        for part in common.slices(texts, "text", TEXT_BYTES):
             data, offsets = common.bytes_of(part, "text")
-            a, b = np.searchsorted(doc, own_ids[0]), np.searchsorted(doc, own_ids[-1], "right")
-            if a == b:
+            keys = part.column(part.schema.get_field_index("key")).to_numpy()
+            begin, end = np.searchsorted(doc, keys, "left"), np.searchsorted(doc, keys, "right")
+            row, step = _repeat(end - begin)
+            if not len(row):
                 continue
-            d, p, lo, hi = doc[a:b], pos[a:b], low[a:b], high[a:b]
-            row = np.searchsorted(own_ids, d)
-            fits = (own_ids[np.minimum(row, len(own_ids) - 1)] == d) & (p - lo + WIDTH <= np.diff(offsets)[np.minimum(row, len(own_ids) - 1)])
-            d, p, lo, hi, row = d[fits], p[fits], lo[fits], hi[fits], row[fits]
-            if not len(d):
-                continue
-            sums, other = common.prefix_sums(data), common.prefix_sums(data, _OTHER)
-            place = offsets[row] + p
+            own = begin[row] + step
+            place = offsets[row] + pos[own]
+            sums = common.prefix_sums(data)
             gram = common.slice_hashes(sums, place, place + GRAM)
-            is_hot = np.isin(gram, hot)
-            if is_hot.any():
-                k = np.flatnonzero(is_hot)
-                sizes = hi[k] - lo[k] + 1
-                s = np.repeat(place[k] - hi[k], sizes) + (np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes))
-                owner = np.repeat(k, sizes)
-                h, check = common.slice_hashes(sums, s, s + WIDTH), common.slice_hashes(other, s, s + WIDTH)
-                out += _strings(h, check, d[owner], s - offsets[row[owner]], shift, groups, n_buckets)
-            k = np.flatnonzero(~is_hot)
-            if len(k):
-                start, size = place[k] - hi[k], hi[k] - lo[k] + WIDTH
-                x, y = common.slice_hashes(sums, start, start + size), common.slice_hashes(other, start, start + size)
-                gathered.append((gram[k], x, y, d[k], p[k], lo[k], hi[k], size, _ragged(data, start, size)))
+            k, lo, hi, back, size = _runs(gram, low[own], high[own], often.value)
+            core = place[k] - back
+            key = common.slice_hashes(sums, core, core + size)
+            first, size = place[k] - hi, hi - lo + WIDTH
+            gathered.append((key, doc[own][k], pos[own][k], lo, hi, size, _ragged(data, first, size)))
+            if sum(len(g[-1]) for g in gathered) >= SLICE_BYTES:
+                yield from _emit(_slices(gathered, shift, groups, n_buckets))
+                gathered = []
         if gathered:
-            out += _slices(gathered, shift, groups, n_buckets)
-        return _table(out)
+            yield from _emit(_slices(gathered, shift, groups, n_buckets))
 
     return cut
 
 
-def _leads(content: tuple[np.ndarray, ...], doc: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of rows sorted by content, document and place: which lead their content, and which repeat it at another place."""
-    lead = np.ones(len(doc), bool)
-    lead[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in content])
-    first = np.flatnonzero(lead)[np.cumsum(lead) - 1]
-    return lead, (doc != doc[first]) | (place != place[first])
+def _padded(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray, width: int) -> np.ndarray:
+    rows = np.zeros((len(starts), width), np.uint8)
+    rows[np.arange(width) < sizes[:, None]] = _ragged(data, starts, sizes)
+    return rows
 
 
-def _strings(h, check, doc, start, shift, groups, n_buckets) -> list[tuple[int, int, bytes]]:
-    order = np.lexsort((start, doc, check, h))
-    h, check, doc, start = h[order], check[order], doc[order], start[order]
-    lead, again = _leads((h, check), doc, start)
-    out = _by_group(REMOVED, groups, n_buckets, doc[again], start[again], np.full(int(again.sum()), WIDTH)) if again.any() else []
-    h, check, doc, start = h[lead], check[lead], doc[lead], start[lead]
-    for bucket, a, b in packing.split((h >> shift).astype(np.int64)):
-        head = packing.pack(packing.deltas(h[a:b]), check[a:b])
-        out.append((bucket, STRINGS, len(head).to_bytes(4, "little") + head + packing.pack_places(doc[a:b], start[a:b])))
-    return out
+def _later(run: np.ndarray, at: np.ndarray, doc: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of the rows in ``at`` (runs of equal strings): the earliest of each run, and those at another place than it."""
+    order = np.lexsort((place[at], doc[at], run))
+    own, run = at[order], run[order]
+    lead = np.ones(len(own), bool)
+    lead[1:] = run[1:] != run[:-1]
+    first = own[np.flatnonzero(lead)[np.cumsum(lead) - 1]]
+    return own[lead], own[(doc[own] != doc[first]) | (place[own] != place[first])]
+
+
+def _equal_slices(key, low, high, doc, pos, begin, data) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(the first of equal slices in rising order of keys, later ones), piece by piece, by ordering their bytes."""
+    size = high - low + WIDTH
+    order = np.argsort(key, kind="stable")
+    cuts = [0, *_even_cuts(key[order], AT_ONCE // 4), len(order)]
+    for a, b in zip(cuts, cuts[1:]):
+        k = order[a:b]
+        # The offsets go in front of the bytes, so that only slices for the same strings can be equal.
+        front = ((key[k] & ~np.uint64(0xFFFF)) | (low[k] << 8 | high[k]).astype(np.uint64))[:, None]
+        rows = deepshallow.as_words(_padded(data, begin[k], size[k], -(-(2 * WIDTH) // 8) * 8))
+        at, run = deepshallow.order(np.hstack([front, rows]))
+        lead, gone = _later(run, at, doc[k], pos[k])
+        yield k[lead][np.argsort(key[k[lead]], kind="stable")], k[gone]
 
 
 def _slices(gathered: list[tuple[np.ndarray, ...]], shift, groups, n_buckets) -> list[tuple[int, int, bytes]]:
-    gram, x, y, doc, pos, low, high, size = (np.concatenate([g[k] for g in gathered]) for k in range(8))
-    data = np.concatenate([g[8] for g in gathered])
+    key, doc, pos, low, high, size = (np.concatenate([g[k] for g in gathered]) for k in range(6))
+    data = np.concatenate([g[6] for g in gathered])
+    gathered.clear()
     begin = np.cumsum(size) - size
-    order = np.lexsort((pos, doc, y, x, high, low, gram))
-    lead, again = _leads(tuple(c[order] for c in (gram, low, high, x, y)), doc[order], pos[order])
-    gone, kept = order[again], order[lead]
-    out = _by_group(REMOVED, groups, n_buckets, doc[gone], pos[gone] - high[gone], high[gone] - low[gone] + WIDTH) if len(gone) else []
-    for bucket, a, b in packing.split((gram[kept] >> shift).astype(np.int64)):
+    kept, gone = (np.concatenate(x) for x in zip(*_equal_slices(key, low, high, doc, pos, begin, data)))
+    out = _by_group(REMOVED, groups, n_buckets, doc[gone], pos[gone] - high[gone], size[gone]) if len(gone) else []
+    for bucket, a, b in packing.split((key[kept] >> shift).astype(np.int64)):
         k = kept[a:b]
-        head = packing.pack(packing.deltas(gram[k]), low[k].astype(np.uint8), high[k].astype(np.uint8))
+        head = packing.pack(packing.deltas(key[k]), low[k].astype(np.uint8), high[k].astype(np.uint8))
         body = packing.zstandard.ZstdCompressor(level=1).compress(_ragged(data, begin[k], size[k]).tobytes())
         place = packing.pack_places(doc[k], pos[k])
         out.append((bucket, SLICES, len(head).to_bytes(4, "little") + len(place).to_bytes(4, "little") + head + place + body))
     return out
 
 
-def _first_of_runs(run: np.ndarray, at: np.ndarray, doc: np.ndarray, place: np.ndarray) -> np.ndarray:
-    """Of the rows in ``at`` (runs of equal strings), those that are not the earliest of their run."""
-    order = np.lexsort((place[at], doc[at], run))
-    own = at[order]
-    return own[_leads((run[order],), doc[own], place[own])[1]]
-
-
-def _padded(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray, width: int) -> np.ndarray:
-    rows = np.zeros((len(starts), width), np.uint8)
-    rows[np.arange(width) < sizes[:, None]] = _ragged(data, starts, sizes)
-    return rows
-
-
 def _ordered(groups: int):
-    """A bucket's slices and strings: removed ranges for the groups of documents."""
+    """A bucket's slices: removed ranges for the groups of documents."""
 
     def merge(t: pa.Table) -> pa.Table:
         kinds, blocks = t.column("kind").to_pylist(), t.column("block").to_pylist()
         rows = [(int.from_bytes(b[:4], "little"), REMOVED, b[4:]) for k, b in zip(kinds, blocks) if k == REMOVED]
-        strings, slices = [], []
-        for k, b in zip(kinds, blocks):
-            if k == STRINGS:
-                n = int.from_bytes(b[:4], "little")
-                d, check = packing.unpack(b[4 : 4 + n])
-                strings.append((packing.sums(d), check, *packing.unpack_places(b[4 + n :])))
-            elif k == SLICES:
-                n, m = int.from_bytes(b[:4], "little"), int.from_bytes(b[4:8], "little")
-                d, low, high = packing.unpack(b[8 : 8 + n])
-                doc, pos = packing.unpack_places(b[8 + n : 8 + n + m])
-                body = np.frombuffer(packing.zstandard.ZstdDecompressor().decompress(b[8 + n + m :]), np.uint8)
-                slices.append((packing.sums(d), low.astype(np.int64), high.astype(np.int64), doc, pos, body))
-        if strings:
-            h, check, doc, start = (np.concatenate(x) for x in zip(*strings))
-            order = np.lexsort((start, doc, check, h))
-            own = order[_leads((h[order], check[order]), doc[order], start[order])[1]]
-            if len(own):
-                rows += _by_group(REMOVED, groups, None, doc[own], start[own], np.full(len(own), WIDTH))
-        if slices:
-            rows += _order_slices(slices, groups)
-        return _table(rows)
+        slices = [b for k, b in zip(kinds, blocks) if k == SLICES]
+        del blocks
+        return _table(rows + (_order_slices(slices, groups) if slices else []))
 
     return merge
 
 
-def _order_slices(slices: list[tuple[np.ndarray, ...]], groups: int, at_once: int = 1 << 15) -> list[tuple[int, int, bytes]]:
-    gram, low, high, doc, pos, data = (np.concatenate(x) for x in zip(*slices))
+def _order_slices(blocks: list[bytes], groups: int) -> list[tuple[int, int, bytes]]:
+    columns, bodies = [], []
+    for b in blocks:
+        n, m = int.from_bytes(b[:4], "little"), int.from_bytes(b[4:8], "little")
+        d, low, high = packing.unpack(b[8 : 8 + n])
+        columns.append((packing.sums(d), low.astype(np.int64), high.astype(np.int64), *packing.unpack_places(b[8 + n : 8 + n + m])))
+        bodies.append(memoryview(b)[8 + n + m :])
+    key, low, high, doc, pos = (np.concatenate(x) for x in zip(*columns))
     size = high - low + WIDTH
     begin = np.cumsum(size) - size
+    data, at = np.empty(int(size.sum()), np.uint8), 0
+    for own, body in zip(columns, bodies):
+        n = int((own[2] - own[1] + WIDTH).sum())
+        data[at : at + n] = np.frombuffer(packing.zstandard.ZstdDecompressor().decompress(body), np.uint8)
+        at += n
+    columns.clear()
     gone_rows: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-    order = np.argsort(gram, kind="stable")
-    cuts = [0, *(int(c) for c in _even_cuts(gram[order], at_once // 8)), len(order)]
-    for a, b in zip(cuts, cuts[1:]):
-        k = order[a:b]
-        # Whole slices: the offsets go in front of the bytes, so that only slices for the same strings can be equal.
-        bytes_ = _padded(data, begin[k], size[k], -(-(2 * WIDTH) // 8) * 8)
-        front = ((gram[k] & ~np.uint64(0xFFFF)) | (low[k] << 8 | high[k]).astype(np.uint64))[:, None]
-        place, run = deepshallow.order(np.hstack([front, deepshallow.as_words(bytes_)]))
-        gone = _first_of_runs(run, place, doc[k], pos[k])
-        if len(gone):
-            g = k[gone]
-            gone_rows.append((doc[g], pos[g] - high[g], size[g]))
-        left = np.ones(len(k), bool)
-        left[gone] = False
-        k = k[left]
-        # Grams with several slices: the strings inside them.
+    for k, gone in _equal_slices(key, low, high, doc, pos, begin, data):
+        gone_rows.append((doc[gone], pos[gone] - high[gone], size[gone]))
+        # Cores with several slices: the strings inside them.
         lead = np.ones(len(k), bool)
-        lead[1:] = gram[k][1:] != gram[k][:-1]
+        lead[1:] = key[k][1:] != key[k][:-1]
         run = np.cumsum(lead) - 1
-        k = k[np.bincount(run)[run] > 1]
-        for c, d in _pieces(gram[k], high[k] - low[k] + 1, at_once):
-            gone_rows.append(_order_strings(low, high, doc, pos, begin, data, k[c:d]))
-    return _by_group(REMOVED, groups, None, *map(np.concatenate, zip(*gone_rows))) if gone_rows else []
+        k = k[np.bincount(run)[run] > 1] if len(k) else k
+        for own in _pieces(key, low, high, k):
+            gone_rows.append(_order_strings(low, high, doc, pos, begin, data, *own))
+    doc, start, size = (np.concatenate(x) for x in zip(*gone_rows))
+    return _by_group(REMOVED, groups, None, doc, start, size) if len(doc) else []
 
 
 def _even_cuts(keys: np.ndarray, most: int) -> Iterator[int]:
@@ -383,73 +379,84 @@ def _even_cuts(keys: np.ndarray, most: int) -> Iterator[int]:
         at += most
 
 
-def _pieces(keys: np.ndarray, weight: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+def _pieces(key: np.ndarray, low: np.ndarray, high: np.ndarray, k: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(slice, offset) of strings to order together: whole keys, and the offsets of large ones one by one.
+
+    Equal strings have the same key and offset.
+    """
+    weight = high[k] - low[k] + 1
     total, at = np.cumsum(weight), 0
-    while at < len(keys):
-        end = int(np.searchsorted(total, (total[at - 1] if at else 0) + most, "right"))
-        end = len(keys) if end >= len(keys) else int(np.searchsorted(keys, keys[max(end, at)], "right"))
-        yield at, end
+    while at < len(k):
+        before = int(total[at - 1]) if at else 0
+        end = int(np.searchsorted(total, before + AT_ONCE, "right"))
+        end = len(k) if end >= len(k) else int(np.searchsorted(key[k], key[k][max(end, at)], "right"))
+        own = k[at:end]
+        if total[end - 1] - before <= 4 * AT_ONCE:
+            owner, step = _repeat(weight[at:end])
+            yield own[owner], high[own][owner] - step
+        else:
+            for offset in range(int(low[own].min()), int(high[own].max()) + 1):
+                some = own[(low[own] <= offset) & (offset <= high[own])]
+                yield some, np.full(len(some), offset)
         at = end
 
 
-def _order_strings(low, high, doc, pos, begin, data, k: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(doc, start, size) of the strings inside the slices ``k`` that an earlier place has too."""
-    sizes = high[k] - low[k] + 1
-    owner = np.repeat(k, sizes)
-    step = np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    start = pos[owner] - high[owner] + step
+def _order_strings(low, high, doc, pos, begin, data, owner: np.ndarray, offset: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(doc, start, size) of the strings at these offsets before the slices' anchors that an earlier place has too."""
+    first = begin[owner] + high[owner] - offset
     rows = np.zeros((len(owner), -(-WIDTH // 8) * 8), np.uint8)
     for c in range(WIDTH):
-        rows[:, c] = data[begin[owner] + step + c]
-    place, run = deepshallow.order(deepshallow.as_words(rows))
-    gone = _first_of_runs(run, place, doc[owner], start)
+        rows[:, c] = data[first + c]
+    at, run = deepshallow.order(deepshallow.as_words(rows))
+    start = pos[owner] - offset
+    gone = _later(run, at, doc[owner], start)[1]
     return doc[owner][gone], start[gone], np.full(len(gone), WIDTH)
 
 
-def _apply(docs: pa.Table, removed: pa.Table) -> pa.Table:
-    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
-    if not docs.num_rows:
-        return pa.table([pa.array([], pa.int64())] * 4 + [pa.array([], pa.string())], names)
-    parts = [packing.unpack_places(b) for b in removed.column("block").to_pylist()]
-    doc, start, size = (np.concatenate(x) for x in zip(*parts)) if parts else (np.zeros(0, np.int64),) * 3
+NAMES = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
+
+
+def _apply(blocks: list[bytes], texts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    doc, start, size = (np.concatenate(x) for x in zip(*map(packing.unpack_places, blocks))) if blocks else (np.zeros(0, np.int64),) * 3
     order = np.lexsort((start, doc))
     doc, start, size = doc[order], start[order], size[order]
-    keys = docs.column("key").to_pylist()
-    begin, end = np.searchsorted(doc, keys, "left").tolist(), np.searchsorted(doc, keys, "right").tolist()
-    out = []
-    for text, a, b in zip(docs.column("text").to_pylist(), begin, end):
-        raw = (text or "").encode()
-        n, gone, spans = len(raw), 0, 0
-        if a < b:
-            edge = np.zeros(n + 1, np.int64)
-            s, e = np.minimum(start[a:b], n), np.minimum(start[a:b] + size[a:b], n)
-            np.add.at(edge, s, 1)
-            np.subtract.at(edge, e, 1)
-            mask = np.cumsum(edge)[:n] > 0
-            gone = int(mask.sum())
-            spans = int((np.diff(mask.astype(np.int8), prepend=0) == 1).sum())
-            raw = np.frombuffer(raw, np.uint8)[~mask].tobytes()
-        out.append((n, gone, spans, hashlib.sha256(raw).hexdigest()))
-    cols = list(zip(*out))
-    return pa.table([docs.column("doc_id"), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())], names)
-
-
-def deduplicate(docs: DataFrame) -> DataFrame:
+    for part in common.slices(texts, "text"):
+        keys = part.column(part.schema.get_field_index("key")).to_numpy()
+        begin, end = np.searchsorted(doc, keys, "left").tolist(), np.searchsorted(doc, keys, "right").tolist()
+        out = []
+        for text, a, b in zip(part.column(part.schema.get_field_index("text")), begin, end):
+            raw = (text.as_py() or "").encode()
+            n, gone, spans = len(raw), 0, 0
+            if a < b:
+                edge = np.zeros(n + 1, np.int32)
+                s, e = np.minimum(start[a:b], n), np.minimum(start[a:b] + size[a:b], n)
+                np.add.at(edge, s, 1)
+                np.subtract.at(edge, e, 1)
+                mask = np.cumsum(edge, dtype=np.int32)[:n] > 0
+                gone = int(mask.sum())
+                spans = int((np.diff(mask.astype(np.int8), prepend=0) == 1).sum())
+                raw = np.frombuffer(raw, np.uint8)[~mask].tobytes()
+            out.append((n, gone, spans, hashlib.sha256(raw).hexdigest()))
+        cols = list(zip(*out))
+        yield pa.record_batch([part.column(part.schema.get_field_index("doc_id")), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3], pa.string())], NAMES)
+
+
+def deduplicate(docs: DataFrame, classes: tuple[tuple[int, int], ...] = COMMON, most: int = MOST_COMMON) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each document row."""
     spark = docs.sparkSession
     n_buckets = 1 << (common.buckets(spark, 1) - 1).bit_length()
     groups = common.buckets(spark, 1)
-    rows = common.row_keys(docs, NULL_ID)
+    rows, _ = common.row_keys(docs, NULL_ID)
     asked = 1 << (common.buckets(spark, 2) - 1).bit_length()
-    found = common.stored(_scan(rows.select("key", "text"), asked, groups).groupBy("bucket").applyInArrow(_repeated(asked, groups), SCHEMA), "grams")
-    hot = _hot_grams(found.df)
+    found = common.stored(_scan(rows.select("key", "text"), asked, groups).groupBy("bucket").applyInArrow(_repeated(groups, classes[0][0]), SCHEMA), "grams")
+    often = spark.sparkContext.broadcast(_common_grams(found.df, classes, most))
     texts = rows.withColumn("g", packing.group_column(F.col("key"), groups))
     places = found.df.filter(F.col("kind") == CANDIDATE).select(F.col("bucket").alias("g"), "block")
-    cut = texts.select("key", "text", "g").groupBy("g").cogroup(places.groupBy("g")).applyInArrow(_cut(n_buckets, groups, hot), SCHEMA)
+    cut = packing.past_blocks(texts.select("g", "key", "text"), places, _cut(n_buckets, groups, often), SCHEMA)
     removed = common.stored(cut.groupBy("bucket").applyInArrow(_ordered(groups), SCHEMA), "removed")
     found.drop()
     ranges = removed.df.select(F.col("bucket").alias("g"), "block")
-    return texts.groupBy("g").cogroup(ranges.groupBy("g")).applyInArrow(_apply, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return packing.past_blocks(texts, ranges, _apply, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def op2_substrings(spark, sf_dir: str) -> DataFrame:

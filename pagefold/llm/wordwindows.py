@@ -3,8 +3,9 @@
 Documents arrive in batches of rising ids. A batch's windows (``width`` consecutive words of one document) are hashed
 in the scan, made distinct within each chunk, and dealt by hash range to the buckets of the index. There they are
 merge-joined with the sorted, immutable runs of all earlier batches and with each other; a match of 64 bits is verified
-on a second, independent hash. Windows not yet known become a new sorted run; runs of about one size are compacted.
-Words under a known window are removed.
+on bits of a second hash, which is taken from the bytes anew with other numbers, so that words which collide in one do
+not in the other. Windows not yet known become a new sorted run; runs of about one size are compacted. Words under a
+known window are removed. The index lives in its folder: another session opens it by its path and goes on.
 
 What is shuffled are packed blocks of sorted hashes, about ten bytes a window; a window that fills a third of the
 documents takes one entry in each chunk.
@@ -31,7 +32,7 @@ from . import common, packing
 WIDTH = 13
 NULL_ID = -(1 << 62)
 #: Windows of a chunk that are made distinct together before they are dealt out.
-CHUNK = 1 << 20
+CHUNK = 1 << 19
 RUN, HIT = 0, 1
 
 
@@ -42,9 +43,8 @@ def window_hashes(batch: pa.RecordBatch, width: int, doc_at: int, text_at: int)
     docs = np.asarray(batch.column(doc_at).to_numpy(zero_copy_only=False), np.int64)
     if len(starts) < width:
         return np.zeros(0, np.uint64), np.zeros(0, np.uint16), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    h = common.slice_hashes(common.prefix_sums(data), starts, ends)
-    check = common.rolling(common.mix(h ^ np.uint64(0x5851F42D4C957F2D)) + (ends - starts).astype(np.uint64), width, 0xAEF17502108EF2D9)
-    h = common.rolling(h, width)
+    check = common.rolling(common.slice_hashes(common.prefix_sums(data, common.OTHER_TABLE), starts, ends), width, 0xAEF17502108EF2D9)
+    h = common.rolling(common.slice_hashes(common.prefix_sums(data), starts, ends), width)
     row = np.repeat(np.arange(len(docs)), np.diff(first))
     inside = row[: len(h)] == row[width - 1 :]
     at = np.flatnonzero(inside)
@@ -168,15 +168,45 @@ def read_run(block: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 class FingerprintIndex:
-    """Sorted immutable runs in the shared folder. A run has one sorted block of (hash, check) per bucket."""
+    """Sorted immutable runs in a shared folder. A run has one sorted block of (hash, check) per bucket.
 
-    def __init__(self, spark: SparkSession, width: int = WIDTH, n_buckets: int | None = None, groups: int | None = None, fanout: int = 2) -> None:
+    ``home`` has numbered states, each a small table that names the runs, the hits and the index's parameters. A state
+    is written after the runs that it names and before what it replaces is deleted, so a lost driver leaves the last
+    whole one, from which ``open`` goes on.
+    """
+
+    def __init__(self, spark: SparkSession, width: int = WIDTH, n_buckets: int | None = None, groups: int | None = None, fanout: int = 2, home: str | None = None) -> None:
         self.spark, self.width, self.fanout = spark, width, fanout
         self.n_buckets = 1 << ((n_buckets or common.buckets(spark, 1)) - 1).bit_length()
         self.groups = groups or common.buckets(spark, 1)
         self.runs: list[tuple[int, str]] = []  # (level, folder), oldest first
         self.hits: list[str] = []
-        self.home = f"{common.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
+        self.home = home or f"{common.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
+        self.state = 0
+
+    @classmethod
+    def open(cls, spark: SparkSession, home: str) -> FingerprintIndex:
+        """The index of an earlier session, as its last whole state describes it."""
+        p, fs = common.hadoop_path(spark, home)
+        found = [f.getPath().getName() for f in fs.listStatus(p) if f.getPath().getName().startswith("state-")]
+        whole = [int(n[6:]) for n in found if common.exists(spark, f"{home}/{n}/_SUCCESS")]
+        if not whole:
+            raise FileNotFoundError(f"no whole state of an index in {home}")
+        rows = spark.read.parquet(f"{home}/state-{max(whole)}").orderBy("k").collect()
+        names = ("width", "n_buckets", "groups", "fanout")
+        out = cls(spark, home=home, **{r["path"]: r["level"] for r in rows if r["kind"] == "parameter" and r["path"] in names})
+        out.runs = [(r["level"], f"{home}/{r['path']}") for r in rows if r["kind"] == "run"]
+        out.hits = [f"{home}/{r['path']}" for r in rows if r["kind"] == "hits"]
+        out.state = max(whole)
+        return out
+
+    def _save(self) -> None:
+        self.state += 1
+        rows = [("parameter", getattr(self, n), n) for n in ("width", "n_buckets", "groups", "fanout")]
+        rows += [("run", level, p.removeprefix(f"{self.home}/")) for level, p in self.runs] + [("hits", 0, p.removeprefix(f"{self.home}/")) for p in self.hits]
+        self.spark.createDataFrame([(k, *r) for k, r in enumerate(rows)], "k int, kind string, level int, path string").coalesce(1).write.parquet(f"{self.home}/state-{self.state}")
+        if self.state > 2:
+            common.delete(self.spark, f"{self.home}/state-{self.state - 2}")
 
     def _path(self) -> str:
         return f"{self.home}/{uuid.uuid4().hex}"
@@ -194,9 +224,11 @@ class FingerprintIndex:
         path = self._path()
         with common.shuffles_freed(self.spark):
             out.write.partitionBy("kind").option("compression", "uncompressed").parquet(path)
-        self.hits.append(f"{path}/kind={HIT}")
-        self.runs.append((0, f"{path}/kind={RUN}"))
-        self.runs, self.hits = [(k, p) for k, p in self.runs if self._there(p)], [p for p in self.hits if self._there(p)]
+        if common.exists(self.spark, f"{path}/kind={HIT}"):
+            self.hits.append(f"{path}/kind={HIT}")
+        if common.exists(self.spark, f"{path}/kind={RUN}"):
+            self.runs.append((0, f"{path}/kind={RUN}"))
+        self._save()
         self.compact()
 
     def compact(self) -> None:
@@ -214,20 +246,9 @@ class FingerprintIndex:
             with common.shuffles_freed(self.spark):
                 self._read(some).groupBy("bucket").applyInArrow(merge, "key int, block binary").write.option("compression", "uncompressed").parquet(path)
             self.runs[-self.fanout :] = [(level + 1, path)]
+            self._save()
             for p in some:
-                self._delete(p)
-
-    def _fs(self, path: str):
-        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
-        return p, p.getFileSystem(self.spark._jsc.hadoopConfiguration())
-
-    def _there(self, path: str) -> bool:
-        p, fs = self._fs(path)
-        return fs.exists(p)
-
-    def _delete(self, path: str) -> None:
-        p, fs = self._fs(path)
-        fs.delete(p, True)
+                common.delete(self.spark, p)
 
     def found(self) -> DataFrame:
         """(key: group of documents, block: packed ids and positions of windows to remove)."""
@@ -235,6 +256,13 @@ class FingerprintIndex:
             return self.spark.createDataFrame([], "key int, block binary")
         return self.spark.read.schema("key int, block binary").parquet(*self.hits)
 
+    def drop_runs(self) -> None:
+        """For an index that takes in no more: its runs go, its hits stay."""
+        for _, p in self.runs:
+            common.delete(self.spark, p)
+        self.runs = []
+        self._save()
+
 
 def covered(n: int, at: np.ndarray, width: int) -> np.ndarray:
     """Which of n places lie within ``width`` places from one in ``at``."""
@@ -245,29 +273,28 @@ def covered(n: int, at: np.ndarray, width: int) -> np.ndarray:
 
 
 def _apply(width: int):
-    def apply(docs: pa.Table, hits: pa.Table) -> pa.Table:
-        if not docs.num_rows:
-            return pa.table({"doc_id": pa.array([], pa.int64()), "n_words": pa.array([], pa.int64()), "n_removed": pa.array([], pa.int64()), "kept_sha256": pa.array([], pa.string())})
-        parts = [packing.unpack_places(b) for b in hits.column("block").to_pylist()]
-        doc, pos = (np.concatenate(x) for x in zip(*parts)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    def apply(blocks: list[bytes], texts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        doc, pos = (np.concatenate(x) for x in zip(*map(packing.unpack_places, blocks))) if blocks else (np.zeros(0, np.int64),) * 2
         order = np.argsort(doc, kind="stable")
         doc, pos = doc[order], pos[order]
-        keys = docs.column("key").to_pylist()
-        begin, end = np.searchsorted(doc, keys, "left").tolist(), np.searchsorted(doc, keys, "right").tolist()
-        total, removed, sha = [], [], []
-        for text, a, b in zip(docs.column("text").to_pylist(), begin, end):
-            words = (text or "").encode().split()
-            gone = 0
-            n = len(words)
-            if a < b:
-                own = pos[a:b]
-                mask = covered(n, own[own + width <= n], width)
-                gone = int(mask.sum())
-                words = list(compress(words, (~mask).tolist()))
-            total.append(n)
-            removed.append(gone)
-            sha.append(hashlib.sha256(b" ".join(words)).hexdigest())
-        return pa.table([docs.column("doc_id"), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(sha, pa.string())], ["doc_id", "n_words", "n_removed", "kept_sha256"])
+        for part in common.slices(texts, "text"):
+            column = {c: part.column(part.schema.get_field_index(c)) for c in ("doc_id", "key", "text")}
+            keys = column["key"].to_numpy()
+            begin, end = np.searchsorted(doc, keys, "left").tolist(), np.searchsorted(doc, keys, "right").tolist()
+            total, removed, sha = [], [], []
+            for text, a, b in zip(column["text"], begin, end):
+                words = (text.as_py() or "").encode().split()
+                gone = 0
+                n = len(words)
+                if a < b:
+                    own = pos[a:b]
+                    mask = covered(n, own[own + width <= n], width)
+                    gone = int(mask.sum())
+                    words = list(compress(words, (~mask).tolist()))
+                total.append(n)
+                removed.append(gone)
+                sha.append(hashlib.sha256(b" ".join(words)).hexdigest())
+            yield pa.record_batch([column["doc_id"], pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(sha, pa.string())], ["doc_id", "n_words", "n_removed", "kept_sha256"])
 
     return apply
 
@@ -278,18 +305,17 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, batches: int = 3) -> DataFr
     The table goes through the index in ``batches`` parts of rising ids, as a stream of deliveries would.
     """
     spark = docs.sparkSession
-    rows = common.row_keys(docs, NULL_ID)
+    rows, own = common.row_keys(docs, NULL_ID)
     marks = rows.agg(F.percentile_approx("key", [k / batches for k in range(1, batches)], 10_000)).first()[0] if batches > 1 else None
     index = FingerprintIndex(spark, width)
     low = None
     for high in [*sorted(set(marks or [])), None]:
-        part = rows.select("key", "text")
-        part = part if low is None else part.filter(F.col("key") > low)
-        index.add(part if high is None else part.filter(F.col("key") <= high))
+        index.add(rows.filter(common.key_between(own, low, high)).select("key", "text"))
         low = high
-    groups = index.groups
-    left = rows.withColumn("key2", packing.group_column(F.col("key"), groups)).groupBy("key2")
-    return left.cogroup(index.found().groupBy("key")).applyInArrow(_apply(width), "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    index.drop_runs()
+    texts = rows.withColumn("g", packing.group_column(F.col("key"), index.groups))
+    found = index.found().select(F.col("key").alias("g"), "block")
+    return packing.past_blocks(texts, found, _apply(width), "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def op3_word_windows(spark, sf_dir: str) -> DataFrame:
