@@ -1,12 +1,14 @@
 """Benchmark decontamination with DataFrame functions only.
 
-The test windows (``n`` consecutive words of an item; a shorter item is one window) become a hash set that every
-task carries; each document's word windows are looked up in it inside the scan, hits are verified on the words
-themselves, and documents or word spans with hits are removed. No document is exploded: only verified hits are.
+The test windows (``n`` consecutive words of an item; a shorter item is one window) become a hash set of bounded size
+that every task carries; each document's word windows are looked up in it inside the scan. What passes is verified on
+the words themselves by a join with the test windows, and documents or word spans with hits are removed. No document
+is exploded: only windows that pass are. A test set beyond the table's size lets more windows pass, and changes no row.
 
 Defined cases: null or wordless texts have no words, no window and no hit; items without words have no window; equal
-items each count; items with a null id count as one item, which adds nothing to the digest of the ids; repeated document rows are judged one by one; an empty table on either side gives no hits; columns
-other than the id and the text are ignored, whatever their names.
+items each count; items with a null id count as one item, which adds nothing to the digest of the ids; repeated document
+rows are judged one by one; an empty table on either side gives no hits; a window that many items share is one row with
+their ids; columns other than the id and the text are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -19,8 +21,9 @@ from . import common
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: ASCII without digits and letters.
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-#: More test windows than this do not go to the tasks as a set; the windows are then joined by shuffle.
-MAX_SET = 200_000
+#: Slots of the hash set, one byte each: at least and at most. 128 slots a window let one in a million others pass.
+LEAST_SLOTS, MOST_SLOTS = 1 << 16, 1 << 22
+_SHIFTS = (0, 20, 40)
 
 
 def words(text: str | Column) -> Column:
@@ -29,26 +32,33 @@ def words(text: str | Column) -> Column:
 
 
 def test_windows(items: DataFrame, n: int = 10, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-    """(item_id, size, gram, h): one row per distinct window of each item."""
+    """(size, gram, h, items): one row per distinct window, with the structs of the ids of its items."""
     w = items.select(F.col(id_col).alias("item_id"), words(text_col).alias("w")).filter(F.size("w") > 0)
     w = w.withColumn("size", F.least(F.lit(n), F.size("w")))
     w = w.select("item_id", "size", "w", F.explode(F.expr("sequence(1, size(w) - size + 1)")).alias("at"))
-    return w.select("item_id", "size", F.expr("slice(w, at, size)").alias("gram")).distinct().withColumn("h", _gram_hash(F.col("gram")))
-
+    w = w.groupBy(F.expr("slice(w, at, size)").alias("gram")).agg(F.collect_set(F.struct("item_id")).alias("items"))
+    return w.select(F.size("gram").alias("size"), "gram", F.xxhash64(F.transform("gram", lambda x: F.xxhash64(x))).alias("h"), "items")
 
-def _gram_hash(gram: Column) -> Column:
-    return F.xxhash64(F.transform(gram, lambda w: F.xxhash64(w)))
 
+def _slots(windows: DataFrame, most: int) -> tuple[bytearray, list[int]]:
+    """(hash set as a table of slots, sizes of the windows): a hash is in the set if its three slots are 1.
 
-def _set_of(windows: DataFrame, most: int) -> dict[int, list[int]] | None:
-    """Window hashes by size, or None beyond ``most`` windows."""
-    got = windows.select("size", "h").distinct().limit(most + 1).collect()
-    if len(got) > most:
-        return None
-    out: dict[int, list[int]] = {}
-    for size, h in got:
-        out.setdefault(size, []).append(h)
-    return out
+    Slots come to the driver as bitmaps, at most ``most`` bits in all.
+    """
+    sizes = windows.groupBy("size").count().orderBy("size").collect()
+    total = sum(r[1] for r in sizes)
+    n = max(LEAST_SLOTS, min(most, 1 << max(0, 128 * total - 1).bit_length()))
+    # Bitmaps number positive values from 1.
+    slot = F.explode(F.array(*[F.pmod(F.shiftright("h", k), F.lit(n).cast("long")) + 1 for k in _SHIFTS]))
+    maps = windows.select(slot.alias("slot")).groupBy(F.bitmap_bucket_number("slot").alias("part")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits"))
+    out = bytearray(n)
+    for part, bits in maps.collect():
+        first = (part - 1) * 8 * len(bits)
+        for k, byte in enumerate(bits):
+            for j in range(8):
+                if byte >> j & 1:
+                    out[first + 8 * k + j] = 1
+    return out, [r[0] for r in sizes]
 
 
 def _starts(size: int) -> Column:
@@ -56,123 +66,97 @@ def _starts(size: int) -> Column:
     return F.when(F.size("w") >= size, F.sequence(F.lit(0), F.size("w") - F.lit(size))).otherwise(none)
 
 
-def _table(hashes: list[int]) -> bytearray:
-    """A hash set as a table of slots, one byte each: a hash is in the set if its three slots are 1.
-
-    What gets through by chance (under one window in a million) fails the check of its words.
-    """
-    slots = bytearray(max(1 << 16, 1 << (128 * len(hashes) - 1).bit_length()))
-    for h in hashes:
-        for shift in _SHIFTS:
-            slots[(h >> shift) % len(slots)] = 1
-    return slots
-
-
-_SHIFTS = (0, 20, 40)
-
-
-def _hits_of(size: int, hashes: list[int]) -> Column:
-    slots = _table(hashes)
+def _passing(slots: bytearray, sizes: list[int]) -> Column:
+    """Array of (at, size, gram) of the windows of ``w`` whose hash passes the table; ``at`` counts from 0."""
+    table, one = F.lit(slots), F.lit(bytearray(b"\x01"))
 
     def known(h: Column) -> Column:
-        one = [F.substring(F.lit(slots), (F.pmod(F.shiftright(h, shift), F.lit(len(slots)).cast("long")) + 1).cast("int"), 1) == F.lit(bytearray(b"\x01")) for shift in _SHIFTS]
-        return one[0] & one[1] & one[2]
+        hits = [F.substring(table, (F.pmod(F.shiftright(h, k), F.lit(len(slots)).cast("long")) + 1).cast("int"), F.lit(1)) == one for k in _SHIFTS]
+        return hits[0] & hits[1] & hits[2]
 
-    hashed = F.transform(_starts(size), lambda i: F.xxhash64(F.slice(F.col("wh"), i + 1, size)))
-    marked = F.transform(hashed, lambda h, i: F.when(known(h), i))
-    return F.transform(F.filter(marked, lambda i: i.isNotNull()), lambda i: F.struct(i.alias("at"), F.lit(size).alias("size"), F.slice(F.col("w"), i + 1, size).alias("gram")))
+    def of(size: int) -> Column:
+        hashed = F.transform(_starts(size), lambda i: F.xxhash64(F.slice(F.col("wh"), i + 1, size)))
+        marked = F.transform(hashed, lambda h, i: F.when(known(h), i))
+        return F.transform(F.filter(marked, lambda i: i.isNotNull()), lambda i: F.struct(i.alias("at"), F.lit(size).alias("size"), F.slice(F.col("w"), i + 1, size).alias("gram")))
 
-
-def _hits(by_size: dict[int, list[int]]) -> Column:
-    """Array of (at, size, gram) of the windows of ``w`` whose hash is in the set; ``at`` counts from 0."""
-    parts = [_hits_of(size, hashes) for size, hashes in sorted(by_size.items())]
+    parts = [of(size) for size in sizes]
     if not parts:
         return F.array().cast("array<struct<at:int,size:int,gram:array<string>>>")
     return F.concat(*parts) if len(parts) > 1 else parts[0]
 
 
-def scan(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text", max_set: int = MAX_SET) -> DataFrame:
-    """One row per document row: doc_id, n_words, hits = array of (at, size, item_id), each hit verified on its words.
+def _numbered_windows(items: DataFrame, n: int) -> DataFrame:
+    """The test windows with a number each, written once so that the numbers stay."""
+    return common.stored(test_windows(items, n).withColumn("window", F.monotonically_increasing_id()), "windows").df
+
+
+def scan(docs: DataFrame, windows: DataFrame, id_col: str = "doc_id", text_col: str = "text", most_slots: int = MOST_SLOTS) -> DataFrame:
+    """One row per document row: row, doc_id, n_words, hits = array of (at, size), windows = their distinct numbers.
 
-    ``hits`` is empty for a clean document. One pass over the texts; what is shuffled is a few numbers a document.
+    Each hit is verified on its words; ``hits`` is empty for a clean document. One pass over the texts; what is shuffled
+    is a few numbers a document, and the windows that pass where the test windows are too many to go to all tasks.
     """
-    windows = common.stored(test_windows(items, n), "windows").df
-    by_size = _set_of(windows, max_set)
+    slots, sizes = _slots(windows, most_slots)
     base = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), words(text_col).alias("w"))
-    if by_size is None:
-        return _scan_by_join(base, windows)
     base = base.withColumn("wh", F.transform("w", lambda w: F.xxhash64(w)))
-    found = base.select("row", "doc_id", F.size("w").alias("n_words"), F.explode_outer(_hits(by_size)).alias("hit"))
-    found = found.select("row", "doc_id", "n_words", "hit.at", "hit.size", "hit.gram")
-    verified = found.join(F.broadcast(_marked(windows)), "gram", "left")
-    return _gather(verified)
-
-
-def _marked(windows: DataFrame) -> DataFrame:
-    """The windows with a mark that tells a match from none, whatever the item's id."""
-    return windows.select("item_id", "gram", F.lit(True).alias("matched"))
+    found = base.select("row", "doc_id", F.size("w").alias("n_words"), F.explode_outer(_passing(slots, sizes)).alias("hit"))
+    # Documents without a hit get keys of their own, which no window has, so that none is hot.
+    gram = F.coalesce("hit.gram", F.array(F.concat(F.lit(" "), F.col("row").cast("string"))))
+    found = found.select("row", "doc_id", "n_words", "hit.at", "hit.size", gram.alias("gram"))
+    verified = found.join(windows.select("gram", "window"), "gram", "left")
+    hit = F.when(F.col("window").isNotNull(), F.struct("at", "size"))
+    return verified.groupBy("row", "doc_id", "n_words").agg(F.collect_list(hit).alias("hits"), F.collect_set("window").alias("windows"))
 
 
-def _gather(verified: DataFrame) -> DataFrame:
-    hit = F.when(F.col("matched"), F.struct("at", "size", "item_id"))
-    return verified.groupBy("row", "doc_id", "n_words").agg(F.collect_set(hit).alias("hits")).drop("row")
+def _covered(hits: str = "hits") -> Column:
+    """The places inside a hit, each once, in order."""
+    return F.array_sort(F.array_distinct(F.flatten(F.transform(hits, lambda h: F.sequence(h["at"], h["at"] + h["size"] - 1)))))
 
 
-def _grams_of(size: int) -> Column:
-    return F.transform(_starts(size), lambda i: F.struct(i.alias("at"), F.lit(size).alias("size"), F.slice("w", i + 1, size).alias("gram")))
+def contamination(docs: DataFrame, items: DataFrame, n: int = 10, most_slots: int = MOST_SLOTS) -> DataFrame:
+    """doc_id, n_words, n_hit (words inside a window occurrence), n_items, items_sha256, contaminated."""
+    windows = _numbered_windows(items, n)
+    found = common.stored(scan(docs, windows, most_slots=most_slots).select("row", "doc_id", "n_words", F.size(_covered()).alias("n_hit"), "windows"), "scanned").df
+    # A window's items are looked up once for each document that has it, however often it does.
+    held = found.filter("n_hit > 0").select("row", F.explode("windows").alias("window")).join(windows.select("window", "items"), "window")
+    held = held.select("row", F.explode("items").alias("item")).groupBy("row").agg(F.collect_set("item").alias("items"))
+    ids = F.array_sort(F.transform("items", lambda x: x["item_id"].cast("string")))
+    held = held.select("row", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(ids, ",").cast("binary"), 256).alias("items_sha256"))
+    return found.join(held, "row", "left").select(
+        "doc_id", F.col("n_words").cast("long").alias("n_words"), F.col("n_hit").cast("long").alias("n_hit"), F.coalesce("n_items", F.lit(0)).cast("long").alias("n_items"),
+        F.coalesce("items_sha256", F.sha2(F.lit("").cast("binary"), 256)).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
+    )
 
 
-def _scan_by_join(base: DataFrame, windows: DataFrame) -> DataFrame:
-    """For test sets too large for a set in each task: window hashes meet the test hashes in a shuffled join."""
-    sizes = [r[0] for r in windows.select("size").distinct().collect()]
-    base = base.withColumn("wh", F.transform("w", lambda w: F.xxhash64(w)))
-    grams = F.flatten(F.array(*[_grams_of(size) for size in sizes]))
-    every = base.select("row", "doc_id", F.size("w").alias("n_words"), F.explode_outer(grams).alias("g")).select("row", "doc_id", "n_words", "g.*")
-    return _gather(every.join(_marked(windows), "gram", "left"))
+def _by_text(docs: DataFrame, items: DataFrame, n: int, most_slots: int) -> DataFrame:
+    """(key, covered) of the texts with a hit, each once: what a text contains depends on nothing else."""
+    keyed = docs.select(F.sha2(docs["text"].cast("binary"), 256).alias("key"), docs["text"].alias("text"))
+    hits = scan(keyed, _numbered_windows(items, n), "key", most_slots=most_slots).filter(F.size("hits") > 0)
+    return common.stored(hits.groupBy(F.col("doc_id").alias("key")).agg(F.first(_covered()).alias("covered")), "hits").df
 
 
-def contamination(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
-    """doc_id, n_words, n_hit (words inside a window occurrence), n_items, items_sha256, contaminated."""
-    covered = F.array_distinct(F.flatten(F.transform("hits", lambda h: F.sequence(h["at"], h["at"] + h["size"] - 1))))
-    item_ids = F.array_distinct(F.transform("hits", lambda h: h["item_id"].cast("string")))
-    out = scan(docs, items, n).withColumns({"covered": covered, "ids": F.array_sort(item_ids)})
-    return out.select(
-        "doc_id", F.col("n_words").cast("long").alias("n_words"), F.size("covered").cast("long").alias("n_hit"), F.size("ids").cast("long").alias("n_items"),
-        F.sha2(F.array_join("ids", ",").cast("binary"), 256).alias("items_sha256"), (F.size("covered") > 0).alias("contaminated"),
-    )
+def _with_key(docs: DataFrame) -> DataFrame:
+    return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("doc"), F.sha2(docs["text"].cast("binary"), 256).alias("key"))
 
 
-def clean_rows(docs: DataFrame, items: DataFrame, n: int = 10, max_set: int = MAX_SET) -> DataFrame:
-    """The document rows without any test window, with all their columns and no shuffle.
+def clean_rows(docs: DataFrame, items: DataFrame, n: int = 10, most_slots: int = MOST_SLOTS) -> DataFrame:
+    """The document rows without any test window, with all their columns. Rows go by their text; ids play no part.
 
-    A hash hit is verified in the same row against the set of the windows' texts. Beyond ``max_set`` windows rows go by
-    a digest of their text, which alone decides; ids play no part in either case.
+    The digests of the texts that go are written first, so that rows meet them without a shuffle where they are few.
     """
-    windows = common.stored(test_windows(items, n), "windows").df
-    by_size = _set_of(windows, max_set)
-    if by_size is None:
-        key = F.sha2(docs["text"].cast("binary"), 256)
-        dirty = scan(docs.select(key.alias("key"), "text"), items, n, "key", max_set=max_set).filter(F.size("hits") > 0).select(F.col("doc_id").alias("key")).distinct()
-        keyed = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("doc"), key.alias("key"))
-        return keyed.join(dirty, "key", "left_anti").select("doc.*")
-    if not by_size:
-        return docs
-    texts = F.split(F.lit("\x00".join(r[0] for r in windows.select(F.array_join("gram", " ")).distinct().collect())), "\x00")
-    names = docs.columns
-    w = docs.select(F.struct(*[docs[c] for c in names]).alias("doc"), words(docs["text"]).alias("w"))
-    # The row number keeps the filter above from being pushed down, where arrays would be built anew for each window.
-    w = w.select("doc", "w", F.monotonically_increasing_id().alias("row"), F.transform("w", lambda x: F.xxhash64(x)).alias("wh"))
-    hit = F.exists(_hits(by_size), lambda h: F.array_contains(texts, F.array_join(h["gram"], " ")))
-    return w.filter((F.col("row") >= 0) & ~hit).select("doc.*")
-
-
-def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
-    """doc_id and ``kept_words``: the words outside every verified hit, in order (per document id)."""
-    hits = scan(docs, items, n).filter(F.size("hits") > 0).groupBy("doc_id").agg(F.flatten(F.collect_list("hits")).alias("hits"))
-    covered = F.flatten(F.transform("hits", lambda h: F.sequence(h["at"], h["at"] + h["size"] - 1)))
-    hits = hits.select(F.col("doc_id").alias("hit_id"), F.array_distinct(covered).alias("covered"))
-    w = docs.select("doc_id", words("text").alias("w")).join(hits, F.col("doc_id").eqNullSafe(F.col("hit_id")), "left")
-    return w.select("doc_id", F.when(F.col("covered").isNull(), F.col("w")).otherwise(F.filter("w", lambda x, i: ~F.array_contains("covered", i))).alias("kept_words"))
+    dirty = _by_text(docs, items, n, most_slots).select("key")
+    return _with_key(docs).join(dirty, "key", "left_anti").select("doc.*")
+
+
+def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10, most_slots: int = MOST_SLOTS) -> DataFrame:
+    """doc_id and ``kept_words``: the words outside every verified hit, in order, for each document row."""
+    w = _with_key(docs).select("key", F.col("doc.doc_id").alias("doc_id"), words(F.col("doc.text")).alias("w"))
+    w = w.join(_by_text(docs, items, n, most_slots), "key", "left")
+    # A mark for each word up to the last hit, beside the words, so that the marks are built once.
+    gap = lambda p, k: p - F.coalesce(F.get("covered", k - 1), F.lit(-1)) - 1
+    marks = F.flatten(F.transform("covered", lambda p, k: F.concat(F.array_repeat(F.lit(False), gap(p, k)), F.array(F.lit(True)))))
+    kept = F.filter(F.arrays_zip(F.col("w").alias("word"), marks.alias("mark")), lambda x: ~F.coalesce(x["mark"], F.lit(False)))
+    return w.select("doc_id", F.when(F.col("covered").isNull(), F.col("w")).otherwise(F.transform(kept, lambda x: x["word"])).alias("kept_words"))
 
 
 def op10_decontaminate(spark, sf_dir: str) -> DataFrame:
