@@ -88,12 +88,12 @@ def windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTO
     # Tokens of the system turn that a span repeats; 0 where it is the span's own, comes later or does not fit.
     fits = lambda span, fresh: F.when((F.col(span) > F.col("own")) & (F.col(fresh) + F.col("system_size") <= budget), F.col("system_size")).otherwise(0)
     spans = spans.join(system, own, "left").withColumns({"system_here": fits("span", "fresh"), "room": budget - F.col("next_fresh") - fits("next", "next_fresh")})
-    s = spans.select(F.col("conv_id").alias("c2"), F.col("span").alias("s2"), "last", "next", "room")
-    t2 = t.join(s, F.col("conv_id").eqNullSafe(F.col("c2")) & (F.col("span") == F.col("s2"))).select(*t.columns, "last", "next", "room")
+    s = spans.select(F.col("conv_id").alias("c2"), F.col("span").alias("s2"), "last", "next", "room", "system_at")
+    t2 = t.join(s, F.col("conv_id").eqNullSafe(F.col("c2")) & (F.col("span") == F.col("s2"))).select(*t.columns, "last", "next", "room", "system_at")
     fresh = t.select("conv_id", "span", F.lit(2).alias("part"), "at", "role", "text")
     repeated = t2.filter((F.col("at") > F.col("last") - history) & F.col("next").isNotNull() & (F.col("size") <= budget // 8))
     # The system turn is not repeated a second time as history.
-    repeated = repeated.filter(~((F.col("role") == "system") & (F.col("at") == 0)))
+    repeated = repeated.filter(~F.col("at").eqNullSafe(F.col("system_at")))
     latest = Window.partitionBy("conv_id", "span").orderBy(F.desc("at")).rowsBetween(Window.unboundedPreceding, 0)
     repeated = repeated.withColumn("taken", F.sum("size").over(latest)).filter(F.col("taken") <= F.col("room"))
     repeated = repeated.select("conv_id", F.col("next").alias("span"), F.lit(1).alias("part"), "at", "role", "text")
@@ -147,7 +147,7 @@ p AS (SELECT *, CAST(sum(sz) OVER (PARTITION BY conv_id ORDER BY pos) - sz AS BI
 s AS (SELECT conv_id, span, max(pos) AS last, lead(span) OVER (PARTITION BY conv_id ORDER BY span) AS nxt FROM p GROUP BY conv_id, span),
 y AS (SELECT conv_id, min(pos) AS pos FROM p WHERE role = 'system' GROUP BY conv_id),
 x AS (SELECT conv_id, span, out_len FROM p
-  UNION ALL SELECT p.conv_id, s.nxt, out_len FROM p JOIN s USING (conv_id, span) WHERE p.pos > s.last - 2 AND s.nxt IS NOT NULL AND p.sz <= 128 AND NOT (p.role = 'system' AND p.pos = 0)
+  UNION ALL SELECT p.conv_id, s.nxt, out_len FROM p JOIN s USING (conv_id, span) LEFT JOIN y USING (conv_id) WHERE p.pos > s.last - 2 AND s.nxt IS NOT NULL AND p.sz <= 128 AND p.pos IS DISTINCT FROM y.pos
   UNION ALL SELECT s.conv_id, s.span, p.out_len FROM y JOIN p USING (conv_id, pos) JOIN s ON s.conv_id = p.conv_id AND s.span > p.span),
 f AS (SELECT conv_id, CAST(sum(out_len) AS BIGINT) AS formatted_chars, count(DISTINCT span) AS n_windows FROM x GROUP BY conv_id)
 SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY pos)) AS turns_sha256,
