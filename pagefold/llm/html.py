@@ -29,7 +29,7 @@ DEPTH = 256
 #: Ancestors that a block passes points to.
 LEVELS = 6
 _SPACE = re.compile(r"\s+")
-_NAME = re.compile(r"[A-Za-z][^\s/>]*+")
+_NAME = re.compile(r"[A-Za-z][^\s/<>]*+")
 _GAP = re.compile(r"[\s/]*+")
 _KEY = re.compile(r"[^\s/>][^\s/>=]*+")
 _EQUALS = re.compile(r"\s*+=\s*+")
