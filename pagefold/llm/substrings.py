@@ -54,7 +54,10 @@ _POS_BITS = 26
 
 
 def anchors(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(gram hash, row, place in the row, low, high): strings that start low..high bytes before the place select it."""
+    """(gram hash, row, place in the row, low, high): strings that start low..high bytes before the place select it.
+
+    What is least among many is near zero, so the hash is mixed once more: its first bits deal grams out evenly.
+    """
     n = len(data)
     none = (np.zeros(0, np.uint64), *(np.zeros(0, np.int64) for _ in range(4)))
     if n < WIDTH:
@@ -82,7 +85,7 @@ def anchors(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     begin = np.flatnonzero(new)
     end = np.append(begin[1:], len(starts)) - 1
     place, row = chosen[begin], row[begin]
-    return h[place], row, place - offsets[row], place - starts[end], place - starts[begin]
+    return common.mix(h[place]), row, place - offsets[row], place - starts[end], place - starts[begin]
 
 
 def _blocks(kind: int, keys: np.ndarray, *columns: np.ndarray) -> Iterator[tuple[int, int, bytes]]:
@@ -264,10 +267,10 @@ def _cut(n_buckets: int, groups: int, often):
             own = begin[row] + step
             place = offsets[row] + pos[own]
             sums = common.prefix_sums(data)
-            gram = common.slice_hashes(sums, place, place + GRAM)
+            gram = common.mix(common.slice_hashes(sums, place, place + GRAM))
             k, lo, hi, back, size = _runs(gram, low[own], high[own], often.value)
             core = place[k] - back
-            key = common.slice_hashes(sums, core, core + size)
+            key = common.mix(common.slice_hashes(sums, core, core + size))
             first, size = place[k] - hi, hi - lo + WIDTH
             gathered.append((key, doc[own][k], pos[own][k], lo, hi, size, _ragged(data, first, size)))
             if sum(len(g[-1]) for g in gathered) >= SLICE_BYTES:
