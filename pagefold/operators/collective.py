@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pagefold.model import ENTRIES, MAX_BROADCAST_ENTRIES, DedupConfig
@@ -17,6 +17,39 @@ def leaf_entries(hashes: DataFrame) -> DataFrame:
     return hashes.select("ckpt_id", F.col("rank").alias("node"), "h", F.lit(1).cast("long").alias("c"), F.col("rank").alias("owner"))
 
 
+def _fixed(col: pa.ChunkedArray) -> np.ndarray:
+    """Digests, all of one length, as numpy bytes without a Python object for each."""
+    col = col.combine_chunks()
+    col = col.chunk(0) if isinstance(col, pa.ChunkedArray) else col
+    width = max(1, len(col[0].as_py()))
+    col = col.cast(pa.binary(width))
+    return np.frombuffer(col.buffers()[1], f"S{width}", len(col), col.offset * width)
+
+
+def top_entries(entries: DataFrame, t: int, by: tuple[str, ...] = ("ckpt_id",), free: Column | None = None) -> DataFrame:
+    """The ``t`` entries of greatest count, ties by digest, for each ``by``; all of those where ``free`` holds.
+
+    No task gets all entries of a group. The classes of equal count tell which are kept whole; in the one that is cut,
+    the digests' first two bytes tell; only digests that share them with the last one kept are ranked.
+    """
+    free = F.lit(False) if free is None else free
+    by, at = list(by), Window.partitionBy(*by)
+    marked = entries.withColumn("first", F.hex(F.substring("h", 1, 2))).withColumn("free", free)
+    before = lambda order: F.coalesce(F.sum("k").over(at.orderBy(order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    # One row for each count that a group has, at most as many as there are processes.
+    classes = marked.filter(~F.col("free")).groupBy(*by, "c").agg(F.count("*").alias("k")).withColumn("left", t - before(F.desc("c")))
+    classes = classes.filter(F.col("left") > 0)
+    whole, cut = classes.filter(F.col("k") <= F.col("left")).select(*by, "c"), classes.filter(F.col("k") > F.col("left")).select(*by, "c", "left")
+    kept = marked.filter("free").unionByName(marked.filter(~F.col("free")).join(F.broadcast(whole), [*by, "c"], "left_semi"))
+    edge = marked.filter(~F.col("free")).join(F.broadcast(cut), [*by, "c"])
+    firsts = edge.groupBy(*by, "first").agg(F.count("*").alias("k"), F.first("left").alias("left")).withColumn("left", F.col("left") - before("first"))
+    firsts = firsts.filter(F.col("left") > 0).select(*by, "first", "k", F.col("left").alias("room"))
+    edge = edge.join(firsts, [*by, "first"])
+    ranked = edge.filter(F.col("k") > F.col("room")).withColumn("r", F.row_number().over(Window.partitionBy(*by, "first").orderBy("h"))).filter(F.col("r") <= F.col("room"))
+    columns = entries.columns
+    return kept.select(columns).unionByName(edge.filter(F.col("k") <= F.col("room")).select(columns)).unionByName(ranked.select(columns))
+
+
 def _stage(entries: DataFrame, level: int, upto: int, cfg: DedupConfig) -> DataFrame:
     """One shuffle: each task gathers the sets of up to 2^(upto - level) nodes and merges them to one."""
 
@@ -24,14 +57,15 @@ def _stage(entries: DataFrame, level: int, upto: int, cfg: DedupConfig) -> DataF
         t = t.combine_chunks()
         ckpt = t.column("ckpt_id")[0].as_py()
         node = t.column("node").to_numpy()
-        h = np.array(t.column("h").to_pylist(), dtype=f"S{max(1, len(t.column('h')[0].as_py()))}")
+        h = _fixed(t.column("h"))
         c, owner = t.column("c").to_numpy(), t.column("owner").to_numpy().astype(np.int64)
         below = {int(k): merge.sorted_entries(*(x[node == k] for x in (h, c, owner))) for k in np.unique(node)}
         width = h.dtype.itemsize
         parts = []
         for k, e in merge.merge_subtree(below, level, upto, cfg).items():
-            raw = [x.ljust(width, b"\0") for x in e.h.tolist()]  # numpy strips closing zero bytes
-            parts.append(pa.table([pa.array([ckpt] * len(raw), pa.int32()), pa.array([k] * len(raw), pa.int32()), pa.array(raw, pa.binary()), pa.array(e.c, pa.int64()), pa.array(e.owner.astype(np.int32))], ["ckpt_id", "node", "h", "c", "owner"]))
+            m = len(e.h)
+            raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(width), m, [None, pa.py_buffer(np.ascontiguousarray(e.h))]).cast(pa.binary())
+            parts.append(pa.table([pa.array(np.full(m, ckpt, np.int32)), pa.array(np.full(m, k, np.int32)), raw, pa.array(e.c, pa.int64()), pa.array(e.owner.astype(np.int32))], ["ckpt_id", "node", "h", "c", "owner"]))
         return pa.concat_tables(parts)
 
     shifted = entries.withColumn("parent", F.shiftright("node", upto - level))
@@ -47,8 +81,7 @@ def collective_reduce(entries: DataFrame, cfg: DedupConfig) -> DataFrame:
     """
     level = 0
     if cfg.truncate_leaves:
-        w = Window.partitionBy("ckpt_id", "node").orderBy("h")
-        entries = entries.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= cfg.threshold).drop("r")
+        entries = top_entries(entries, cfg.threshold, ("ckpt_id", "node"))
     while level < cfg.levels:
         upto = min(cfg.levels, level + cfg.levels_per_stage)
         entries = _stage(entries, level, upto, cfg)
@@ -65,22 +98,23 @@ def reduce_counts(entries: DataFrame, cfg: DedupConfig) -> DataFrame:
     """
     out = entries.select("ckpt_id", "node", "h", "c")
     for level in range(1, cfg.levels + 1):
-        out = out.groupBy("ckpt_id", F.shiftright("node", 1).alias("node"), "h").agg(F.sum("c").alias("c"))
-        w = Window.partitionBy("ckpt_id", "node").orderBy(F.desc("c"), "h")
-        alone = ((2 * F.col("node") + 1) * (1 << (level - 1))) >= cfg.n_ranks
-        out = out.withColumn("r", F.row_number().over(w)).filter((F.col("r") <= cfg.threshold) | alone).drop("r")
+        out = cut_lineage(_counted_level(out, level, cfg))
     return out.select("ckpt_id", "h", "c")
 
 
+def _counted_level(entries: DataFrame, level: int, cfg: DedupConfig) -> DataFrame:
+    """One level of the tree over (ckpt_id, node, h, c); a node without a partner passes its entries on uncut."""
+    out = entries.groupBy("ckpt_id", F.shiftright("node", 1).alias("node"), "h").agg(F.sum("c").alias("c"))
+    alone = ((2 * F.col("node") + 1) * (1 << (level - 1))) >= cfg.n_ranks
+    return top_entries(out, cfg.threshold, ("ckpt_id", "node"), alone)
+
+
 def reduce_trace(entries: DataFrame, cfg: DedupConfig) -> DataFrame:
     """(level, node, entries_in, entries_out): what each merge of the tree reads and hands on."""
     out, trace = entries.select("ckpt_id", "node", "h", "c"), None
     for level in range(1, cfg.levels + 1):
         read = out.groupBy(F.shiftright("node", 1).alias("node")).agg(F.count("*").alias("entries_in"))
-        out = out.groupBy("ckpt_id", F.shiftright("node", 1).alias("node"), "h").agg(F.sum("c").alias("c"))
-        w = Window.partitionBy("ckpt_id", "node").orderBy(F.desc("c"), "h")
-        alone = ((2 * F.col("node") + 1) * (1 << (level - 1))) >= cfg.n_ranks
-        out = out.withColumn("r", F.row_number().over(w)).filter((F.col("r") <= cfg.threshold) | alone).drop("r")
+        out = cut_lineage(_counted_level(out, level, cfg))
         wrote = out.groupBy("node").agg(F.count("*").alias("entries_out"))
         rows = read.join(wrote, "node").select(F.lit(level).alias("level"), "node", "entries_in", "entries_out")
         trace = rows if trace is None else trace.unionByName(rows)
@@ -126,8 +160,11 @@ def two_leaf_owners(left: DataFrame, right: DataFrame, cfg: DedupConfig) -> Data
 
 
 def publish(top: DataFrame, cfg: DedupConfig) -> DataFrame:
-    """The popular set for a join: broadcast while its greatest size is small, else left to a shuffled join."""
-    return F.broadcast(top) if cfg.threshold <= MAX_BROADCAST_ENTRIES else top
+    """The popular set for a join: broadcast while its greatest size is small, else left to Spark's own choice.
+
+    One process alone merges nothing, so its set has no bound and is never broadcast by name.
+    """
+    return F.broadcast(top) if cfg.levels and cfg.threshold <= MAX_BROADCAST_ENTRIES else top
 
 
 def holder_owners(hashes: DataFrame, policy: str = "hash_mod") -> DataFrame:
@@ -169,8 +206,7 @@ def greedy_owners(hashes: DataFrame, cfg: DedupConfig) -> DataFrame:
 def popular_set(hashes: DataFrame, cfg: DedupConfig) -> DataFrame:
     """The popular set under the configured owner policy."""
     if cfg.owner_policy == "hash_mod":
-        top = holder_owners(hashes, "hash_mod")
-        return top.withColumn("r", F.row_number().over(Window.partitionBy("ckpt_id").orderBy(F.desc("c"), "h"))).filter(F.col("r") <= cfg.threshold).drop("r")
+        return top_entries(holder_owners(hashes, "hash_mod"), cfg.threshold)
     if cfg.owner_policy in ("post", "oracle_greedy"):
         return greedy_owners(hashes, cfg)
     return collective_reduce(leaf_entries(hashes), cfg)

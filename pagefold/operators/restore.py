@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from pagefold.sources import writer
 
+#: Tasks that share the references to one page.
+SALT = 16
+
 
 def restore_pages(manifest: DataFrame, store: DataFrame, ranks: list[int] | None = None) -> DataFrame:
     """The pages (with content) of all or some ranks; folders of other ranks are not read from the manifest."""
@@ -14,8 +17,14 @@ def restore_pages(manifest: DataFrame, store: DataFrame, ranks: list[int] | None
         wanted = manifest.filter(F.col("rank").isin(ranks))
         manifest = wanted.filter(F.col("rank_bucket").isin(sorted({r // writer.RANKS_PER_BUCKET for r in ranks}))) if "rank_bucket" in manifest.columns else wanted
     held = store.select("ckpt_id", F.col("rank").alias("at"), "h", "content")
-    need = manifest.withColumn("at", F.coalesce("ref_rank", "rank"))
-    return need.join(held, ["ckpt_id", "at", "h"]).select("ckpt_id", "rank", "region", "obj", "page_no", "content")
+    names = ["ckpt_id", "rank", "region", "obj", "page_no", "content"]
+    own = manifest.filter("stored").withColumn("at", F.col("rank")).join(held, ["ckpt_id", "at", "h"]).select(names)
+    # A popular page has a reference in every process: its contents, few, go to several tasks, and the references too.
+    refs = manifest.filter("not stored").select("ckpt_id", "rank", "region", "obj", "page_no", "h", F.col("ref_rank").alias("at"))
+    refs = refs.withColumn("salt", F.pmod(F.xxhash64("rank", "obj", "page_no"), F.lit(SALT)).cast("int"))
+    wanted = refs.select("ckpt_id", "at", "h").distinct()
+    copies = held.join(wanted, ["ckpt_id", "at", "h"], "left_semi").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    return own.unionByName(refs.join(copies, ["ckpt_id", "at", "h", "salt"]).select(names))
 
 
 def join_objects(pages: DataFrame) -> DataFrame:
@@ -26,6 +35,9 @@ def join_objects(pages: DataFrame) -> DataFrame:
 
 
 def restore(spark: SparkSession, path: str, ckpt_id: int, ranks: list[int] | None = None, fmt: str = "parquet") -> DataFrame:
+    """The pages of a checkpoint that was written to its end."""
+    if not writer.is_whole(spark, path, ckpt_id):
+        raise ValueError(f"checkpoint {ckpt_id} in {path} was not written to its end")
     manifest, store = (f(spark, path, fmt).filter(F.col("ckpt_id") == ckpt_id) for f in (writer.read_manifest, writer.read_store))
     return restore_pages(manifest, store, ranks)
 

@@ -417,7 +417,10 @@ def dup_origin(s, d):
 # Workloads
 
 
-@query()
+LOWEST = "top AS (SELECT CAST(0 AS BIGINT) AS node, h, count(*) AS c, min(o) AS owner FROM e0 GROUP BY h)"
+
+
+@query(t.settings(t.setting("rank", "cp", t.cp(), t.tree(8, t.BIG)), t.setting("host", "cp", t.cp(), t.tree(8, t.BIG, host=4))))
 def host_load(s, d):
     return w.sweep(lambda c: w.customer_pages(s, d, c), {"rank": C8, "host": C8.but(load_scope="host", ranks_per_host=4)})
 
@@ -432,22 +435,56 @@ def workload_worst_case(s, d):
     return w.sweep(lambda c: w.unique_pages(s, d, c), {f"T={k}": C8.but(threshold=k) for k in (312, 625, 1250)})
 
 
-@query()
+@query(t.settings(*(t.setting(f"T={k}", "lp", t.LP, t.tree(8, k)) for k in (16, 64, 150, 300))))
 def workload_threshold_sweep(s, d):
     return w.sweep(lambda c: w.lineitem_pages(s, d, c), {f"T={k}": C8.but(threshold=k) for k in (16, 64, 150, 300)})
 
 
-@query()
+@query(t.settings(t.setting("least_load", "pp", t.pp(), t.tree(8, t.BIG), "policy"), t.setting("shared_first", "pp", t.pp(), t.tree(8, t.BIG, shared_first=True), "policy"), t.setting("lowest_rank", "pp", t.pp(), LOWEST, "policy")))
 def workload_owner_policies(s, d):
     return w.stored_by_policy(w.part_pages(s, d, C8), C8)
 
 
 @query()
 def workload_rank_scaling(s, d):
-    return w.sweep(lambda c: w.document_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=1024) for n in (1, 2, 5, 8, 24)})
+    """Processes on documents, all hosts counted as processes are: 1 to 48."""
+    return w.sweep(lambda c: w.document_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=1024) for n in (1, 2, 5, 8, 12, 24, 48)})
+
+
+@query(t.settings(*(t.setting(f"n={n}", "pp", t.pp(n), t.tree(n, 1000)) for n in (1, 2, 5, 8, 12, 24, 48))))
+def workload_rank_scaling_parts(s, d):
+    """The same on the part pages, with SQL."""
+    return w.sweep(lambda c: w.part_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=1000) for n in (1, 2, 5, 8, 12, 24, 48)})
 
 
 @query()
+def workload_threshold_sweep_documents(s, d):
+    return w.sweep(lambda c: w.document_pages(s, d, c), {f"T={k}": C8.but(threshold=k) for k in (16, 64, 256, 1024, 4096)})
+
+
+@query("WITH n AS (SELECT count(*) AS n FROM part) SELECT 'T=' || t AS setting, CAST(n + 7 * greatest(n - t, 0) AS BIGINT) AS total_pages, CAST(greatest(n - t, 0) + ceil(least(n, t) / 8.0) AS BIGINT) AS max_pages FROM n, (SELECT unnest([100, 500]) AS t)")
+def workload_best_case_small_threshold(s, d):
+    """Best case with fewer popular entries than pages: the rest is stored by all."""
+    return w.sweep(lambda c: w.shared_pages(s, d, c), {f"T={k}": C8.but(threshold=k) for k in (100, 500)})
+
+
+NEGATIVE = """WITH v AS (SELECT 'conversations' AS source, conv_id % 8 AS r FROM conversations WHERE octet_length(encode(text)) > 0 UNION ALL SELECT 'embeddings', vec_id % 8 FROM embeddings)
+SELECT source, a AS approach, CAST(sum(k) AS BIGINT) AS total_pages, max(k) AS max_pages FROM (SELECT source, r, count(*) AS k FROM v GROUP BY ALL), (SELECT unnest(['full', 'local', 'collective']) AS a) GROUP BY ALL"""
+
+
+@query(NEGATIVE)
+def workload_no_duplicates(s, d):
+    """Negative cases: texts of conversations and whole vectors have no copies, and nothing is saved."""
+    out = None
+    for source, pages in (("conversations", w.conversation_pages(s, d, C8)), ("embeddings", w.embedding_pages(s, d, C8))):
+        digests = with_digest(pages)
+        stored = {"full": digests, "local": baselines.local_only(digests), "collective": engine.checkpoint(pages, C8).manifest.filter("stored")}
+        rows = w.compare(stored, C8).select(F.lit(source).alias("source"), "approach", "total_pages", "max_pages")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+@query(t.settings(*(t.setting(f"n={n}", "sg", t.grid_of(n), t.tree(n, 64)) for n in (1, 2, 4, 8))))
 def workload_weak_scaling(s, d):
     """As many users for each process that the largest setting takes all of the table."""
     sizes = (1, 2, 4, 8)
@@ -456,9 +493,13 @@ def workload_weak_scaling(s, d):
     return w.sweep(lambda c: w.state_grid(s, d, c, users_per_rank=per_rank).filter("ckpt_id = 2"), {f"n={n}": C8.but(n_ranks=n, threshold=64) for n in sizes})
 
 
-@query("SELECT 0 AS dangling WHERE false")
+@query(f"{t.PPREF} SELECT CASE WHEN ref_rank IS NULL THEN 'stored' WHEN ref_rank = rank THEN 'own' ELSE 'other' END AS class, count(*) AS pages, CAST(0 AS BIGINT) AS dangling FROM rf GROUP BY 1")
 def dangling_references(s, d):
-    return restore.dangling(ref_pp(s, d)).select(F.lit(0).alias("dangling"))
+    """The manifest's pages by kind of reference, and how many of them point to contents that nobody stores."""
+    manifest = ref_pp(s, d)
+    kind = F.when(F.col("stored"), "stored").when(F.col("ref_rank") == F.col("rank"), "own").otherwise("other").alias("class")
+    lost = restore.dangling(manifest).groupBy(kind).agg(F.count("*").alias("dangling"))
+    return manifest.groupBy(kind).agg(F.count("*").alias("pages")).join(lost, "class", "left").na.fill(0, ["dangling"])
 
 
 def refs_of(s, d):

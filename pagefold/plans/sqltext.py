@@ -31,20 +31,23 @@ def leaves(table: str, where: str = "") -> str:
     return f"e0 AS (SELECT DISTINCT rank AS node, h, CAST(1 AS BIGINT) AS c, rank AS o FROM {table} {where})"
 
 
-def tree(n: int, threshold: int, ranks: int | None = None, shared_first: bool = False) -> str:
-    """CTEs from e0 (node, h, c, o) to top (node, h, c, owner); each level folds its shared entries recursively."""
+def tree(n: int, threshold: int, ranks: int | None = None, shared_first: bool = False, host: int = 1) -> str:
+    """CTEs from e0 (node, h, c, o) to top (node, h, c, owner); each level folds its shared entries recursively.
+
+    ``host``: processes whose loads count together.
+    """
     ranks = ranks or n
     parts, levels = [], (n - 1).bit_length() if ranks == n else (ranks - 1).bit_length()
     for k in range(1, levels + 1):
         e = f"e{k - 1}"
-        loads = "0" if shared_first else f"(SELECT count(*) FROM m{k} s WHERE s.nd = d.nd AND coalesce(s.lo, s.ro) = r.r AND (s.lo IS NULL OR s.ro IS NULL))"
+        loads = "0" if shared_first else f"(SELECT count(*) FROM m{k} s WHERE s.nd = d.nd AND coalesce(s.lo, s.ro) // {host} = r.r AND (s.lo IS NULL OR s.ro IS NULL))"
         parts.append(f"""m{k} AS (SELECT coalesce(l.nd, r.nd) AS nd, coalesce(l.h, r.h) AS h, l.o AS lo, r.o AS ro, coalesce(l.c, 0) + coalesce(r.c, 0) AS c
  FROM (SELECT node // 2 AS nd, h, c, o FROM {e} WHERE node % 2 = 0) l FULL JOIN (SELECT node // 2 AS nd, h, c, o FROM {e} WHERE node % 2 = 1) r ON l.nd = r.nd AND l.h = r.h),
 s{k} AS (SELECT nd, h, lo, ro, c, row_number() OVER (PARTITION BY nd ORDER BY h) AS i FROM m{k} WHERE lo IS NOT NULL AND ro IS NOT NULL),
-b{k} AS (SELECT nd, list(x ORDER BY r) AS load FROM (SELECT d.nd, r.r, CAST({loads} AS BIGINT) AS x FROM (SELECT DISTINCT nd FROM m{k}) d, (SELECT unnest(range(0, {ranks})) AS r) r) GROUP BY nd),
+b{k} AS (SELECT nd, list(x ORDER BY r) AS load FROM (SELECT d.nd, r.r, CAST({loads} AS BIGINT) AS x FROM (SELECT DISTINCT nd FROM m{k}) d, (SELECT unnest(range(0, {-(-ranks // host)})) AS r) r) GROUP BY nd),
 f{k} AS (SELECT nd, CAST(0 AS BIGINT) AS i, load, CAST(NULL AS VARCHAR) AS h, CAST(0 AS BIGINT) AS c, CAST(0 AS INTEGER) AS o FROM b{k}
- UNION ALL SELECT nd, i, list_transform(load, lambda x, j: CASE WHEN j = w + 1 THEN x + 1 ELSE x END), h, c, w FROM
- (SELECT s.nd, s.i, f.load, s.h, s.c, CASE WHEN f.load[s.lo + 1] < f.load[s.ro + 1] THEN s.lo ELSE s.ro END AS w FROM f{k} f JOIN s{k} s ON s.nd = f.nd AND s.i = f.i + 1)),
+ UNION ALL SELECT nd, i, list_transform(load, lambda x, j: CASE WHEN j = w // {host} + 1 THEN x + 1 ELSE x END), h, c, w FROM
+ (SELECT s.nd, s.i, f.load, s.h, s.c, CASE WHEN f.load[s.lo // {host} + 1] < f.load[s.ro // {host} + 1] THEN s.lo ELSE s.ro END AS w FROM f{k} f JOIN s{k} s ON s.nd = f.nd AND s.i = f.i + 1)),
 e{k} AS (SELECT node, h, c, o FROM (SELECT nd AS node, h, c, o, row_number() OVER (PARTITION BY nd ORDER BY c DESC, h) AS q FROM
  (SELECT nd, h, c, coalesce(lo, ro) AS o FROM m{k} WHERE lo IS NULL OR ro IS NULL UNION ALL SELECT nd, h, c, o FROM f{k} WHERE i > 0))
  WHERE q <= {threshold} OR (2 * node + 1) * {1 << (k - 1)} >= {n})""")
@@ -63,6 +66,18 @@ def counts(n: int, threshold: int, name: str = "topc") -> str:
     return ",\n".join(parts)
 
 
+def setting(name: str, table: str, cte: str, top: str, label: str = "setting") -> str:
+    """A row (setting, total_pages, max_pages) of what the processes store under a popular set ``top``."""
+    return f"""SELECT '{name}' AS {label}, CAST(coalesce(sum(k), 0) AS BIGINT) AS total_pages, CAST(coalesce(max(k), 0) AS BIGINT) AS max_pages FROM (WITH RECURSIVE {cte},
+{leaves(table)},
+{top},
+SELECT l.node, count(*) AS k FROM e0 l LEFT JOIN top t ON t.h = l.h WHERE t.owner IS NULL OR t.owner = l.node GROUP BY l.node)""".replace("),\nSELECT l.node", ")\nSELECT l.node")
+
+
+def settings(*parts: str) -> str:
+    return "\nUNION ALL ".join(parts)
+
+
 def refs(table: str) -> str:
     """rf (rank, page_no, h, n_bytes, ref_rank) from top."""
     return f"""rf AS (SELECT p.rank, p.page_no, p.h, p.n_bytes, CASE WHEN t.owner <> p.rank THEN t.owner WHEN p.page_no <> min(p.page_no) OVER (PARTITION BY p.rank, p.h) THEN p.rank END AS ref_rank
@@ -97,4 +112,11 @@ def summary(by: str = "rank", n: int = 8) -> str:
 sm AS (SELECT approach, CAST(sum(pages) AS BIGINT) AS total_pages, max(pages) AS max_pages, round(avg(pages), 6) AS avg_pages, CAST(sum(bytes) AS BIGINT) AS total_bytes, CAST(max(bytes) AS BIGINT) AS max_bytes, round(avg(bytes), 6) AS avg_bytes FROM pr GROUP BY approach)"""
 
 
+def grid_of(n: int, sizes: int = 8) -> str:
+    """The second epoch of the state grid with its share of the users for ``n`` processes."""
+    per = f"((SELECT max(user_id) FROM events) + {sizes}) // {sizes}"
+    cells = SG.replace("sg AS (", "s8 AS (").partition(",\nwr AS")[0]
+    return f"{cells},\nsg AS (SELECT CAST(user_id % {n} AS INTEGER) AS rank, h FROM s8 WHERE ckpt_id = 2 AND user_id < {n} * ({per}))"
+
+
 GRID = f"WITH RECURSIVE {approaches()},\n{summary()}"

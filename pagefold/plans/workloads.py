@@ -43,6 +43,17 @@ def order_pages(spark: SparkSession, directory: str, cfg: DedupConfig = SMALL_PA
     return paging.page_rows(df, cfg, ["o_orderstatus", "o_orderpriority", "day"], "o_orderkey", "o_orderkey", region="orders")
 
 
+def conversation_pages(spark: SparkSession, directory: str, cfg: DedupConfig = SMALL_PAGES) -> DataFrame:
+    """Negative case: a page for each turn; the texts are all distinct."""
+    df = tables.load(spark, directory, "conversations").filter(F.octet_length("text") > 0)
+    return paging.page_rows(df, cfg, ["conv_id", "turn", "text"], "conv_id", region="conversations")
+
+
+def embedding_pages(spark: SparkSession, directory: str, cfg: DedupConfig = SMALL_PAGES) -> DataFrame:
+    """Negative case: a page for each vector."""
+    return paging.page_array(tables.load(spark, directory, "embeddings"), cfg, "embedding", "vec_id", 64, region="embeddings")
+
+
 def unique_pages(spark: SparkSession, directory: str, cfg: DedupConfig) -> DataFrame:
     """Worst case: no page has a copy anywhere."""
     return paging.page_rows(tables.load(spark, directory, "events"), cfg, ["event_id", "user_id", "event_type"], "event_id", "event_id", region="events")

@@ -8,11 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The checkpoint folder that the cluster names; a temporary one of its own only where none is set (tests)."""
+    """The checkpoint folder that the cluster names. Unset, a local master gets a temporary one (tests)."""
     jsc = spark.sparkContext._jsc.sc()
     if not jsc.getCheckpointDir().isDefined():
         named = spark.conf.get("spark.checkpoint.dir", None)
         if not named:
+            if not jsc.isLocal():
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
             import tempfile
 
             named = "file://" + tempfile.mkdtemp(prefix="pagefold-")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,10 +33,19 @@ def page_bytes(df: DataFrame, cfg: DedupConfig, content_col: str, key_col: str,
 
 
 def page_rows(df: DataFrame, cfg: DedupConfig, columns: list[str], rank_key: str, key_col: str | None = None, separator: str = "|", region: str = "rows", content: Column | None = None) -> DataFrame:
-    """A page for each row. Without a unique key the page number is the row's place in its scan partition."""
-    page_no = F.col(key_col) if key_col else F.monotonically_increasing_id()
+    """A page for each row. Without a unique key a row is numbered by its file and its place in it."""
+    obj, page_no = (F.lit(0), F.col(key_col)) if key_col else _place(df)
     body = row_bytes(df, columns, separator) if content is None else F.encode(content, "UTF-8")
-    return _table(df, region, rank_of(rank_key, cfg.n_ranks), F.lit(0), page_no, body)
+    return _table(df, region, rank_of(rank_key, cfg.n_ranks), obj, page_no, body)
+
+
+def _place(df: DataFrame) -> tuple[Column, Column]:
+    """(file, row in the file): the same at every reading, however the scan is split or repeated."""
+    try:
+        df.select("_metadata.file_path", "_metadata.row_index")
+    except AnalysisException:
+        raise ValueError("rows that have no place in a Parquet file need a unique key column") from None
+    return F.xxhash64("_metadata.file_path"), F.col("_metadata.row_index")
 
 
 def page_lines(df: DataFrame, cfg: DedupConfig, text_col: str, key_col: str, region: str = "lines") -> DataFrame:
@@ -62,7 +72,7 @@ def protect_all(spark: SparkSession, directory: str, cfg: DedupConfig, names: tu
     for name in names:
         df = tables.load(spark, directory, name)
         first = df.columns[0]
-        pages = _table(df, name, rank_of(F.xxhash64(F.col(first)), cfg.n_ranks), F.lit(0), F.monotonically_increasing_id(), row_bytes(df, df.columns))
+        pages = _table(df, name, rank_of(F.xxhash64(F.col(first)), cfg.n_ranks), *_place(df), row_bytes(df, df.columns))
         out = pages if out is None else out.unionByName(pages)
     return out
 

@@ -9,6 +9,7 @@ from pagefold.model import DedupConfig
 
 #: Ranks per folder of the store, so that a small restart reads few files and a large run writes few folders.
 RANKS_PER_BUCKET = 8
+MARKS = "whole"
 FORMATS = ("parquet", "orc", "json")
 KEYS = ["ckpt_id", "rank", "region", "obj", "page_no"]
 
@@ -26,15 +27,25 @@ def page_store(pages: DataFrame, manifest: DataFrame) -> DataFrame:
 def write_checkpoint(pages: DataFrame, manifest: DataFrame, path: str, cfg: DedupConfig, fmt: str = "parquet") -> None:
     """Overwrites the checkpoint's own folders only, so a repeated attempt leaves one result.
 
-    ``fmt`` parquet, orc or json, at any path that Spark writes to.
+    The contents come first, then the manifest, last a mark with the checkpoint's numbers of pages: what has no mark is
+    not whole. ``fmt`` parquet, orc or json, at any path that Spark writes to. Spark splits large processes' contents
+    over files of its advised size.
     """
     mode = {"partitionOverwriteMode": "dynamic"}
     store = page_store(pages, manifest).withColumn("rank_bucket", bucket("rank"))
     if fmt == "json":
         store = store.withColumn("content", F.base64("content")).withColumn("h", F.hex("h"))
         manifest = manifest.withColumn("h", F.hex("h"))
-    manifest.withColumn("rank_bucket", bucket("rank")).write.format(fmt).options(**mode).partitionBy("ckpt_id", "rank_bucket").mode("overwrite").save(f"{path}/manifest")
-    store.repartition("ckpt_id", "rank_bucket").write.format(fmt).options(**mode).partitionBy("ckpt_id", "rank_bucket").mode("overwrite").save(f"{path}/store")
+    for df, name in ((store.hint("rebalance", "ckpt_id", "rank_bucket"), "store"), (manifest.withColumn("rank_bucket", bucket("rank")), "manifest")):
+        df.write.format(fmt).options(**mode).partitionBy("ckpt_id", "rank_bucket").mode("overwrite").save(f"{path}/{name}")
+    done = manifest.groupBy("ckpt_id").agg(F.count("*").alias("pages"), F.count_if("stored").alias("stored"))
+    done.coalesce(1).write.options(**mode).partitionBy("ckpt_id").mode("overwrite").parquet(f"{path}/{MARKS}")
+
+
+def is_whole(spark, path: str, ckpt_id: int) -> bool:
+    """Whether a checkpoint's writing came to its end."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/{MARKS}/ckpt_id={ckpt_id}")
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
 
 
 def write_bucketed(store: DataFrame, table: str, n: int) -> None:

@@ -69,4 +69,5 @@ def test_entry(spark):
     assert rows["collective"] < min(rows["local"], rows["dirty"]) and max(rows["local"], rows["dirty"]) < rows["full"]
     found = __spark_entry__.queries()
     assert set(__spark_entry__.oracle_sql()) <= set(found)
-    assert ("pipeline" in found) == bool(importlib.util.find_spec("corpus_pipeline"))
+    there = all(importlib.util.find_spec(m) for m in ("corpus_pipeline", "pagefold.llm"))
+    assert ("pipeline" in found) == there
