@@ -1,4 +1,9 @@
-"""A training corpus in five stages: each reads what the one before it kept, as Parquet."""
+"""A training corpus in five stages: each reads what the one before it kept, as Parquet.
+
+Defined cases: a null or empty text is a clean document that has no copy and no tokens; rows that share an id go through
+one by one, and the copies among them all stay if their id is kept; rows without an id are never copies; columns beside
+``doc_id`` and ``text`` are carried along and play no part, whatever their names; an empty table gives an empty result.
+"""
 
 from __future__ import annotations
 
@@ -45,8 +50,10 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         path = f"{home}/{k}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if k:
+            common.delete(spark, f"{home}/{k - 1}-{STAGES[k - 1][0]}")  # read to its end
     return docs
 
 
-#: Stages score texts with a learned model, which SQL cannot express; tests compare with a brute-force version.
+#: Stages score texts with a learned model, which SQL cannot express; tests/llm compares run() with plain loops.
 ORACLE_SQL = None
