@@ -65,6 +65,11 @@ def shared_pages(spark: SparkSession, directory: str, cfg: DedupConfig) -> DataF
     return paging.replicate(paging.page_rows(df, cfg, df.columns, "p_partkey", "p_partkey", region="part"), cfg.n_ranks)
 
 
+def shared_document_pages(spark: SparkSession, directory: str, cfg: DedupConfig) -> DataFrame:
+    """Best case with contents of a page's size: every process holds the pages of all documents."""
+    return paging.replicate(document_pages(spark, directory, cfg), cfg.n_ranks)
+
+
 def state_grid(spark: SparkSession, directory: str, cfg: DedupConfig = SMALL_PAGES, epochs=EPOCHS, users_per_rank: int | None = None) -> DataFrame:
     """Pages of a computed state: a cell per user and event type, at the end of each epoch and (ckpt 0) at the start.
 

@@ -24,14 +24,14 @@ def page_store(pages: DataFrame, manifest: DataFrame) -> DataFrame:
     return pages.select(*KEYS, "content").join(kept, KEYS).select("ckpt_id", "rank", "h", "content")
 
 
-def write_checkpoint(pages: DataFrame, manifest: DataFrame, path: str, cfg: DedupConfig, fmt: str = "parquet") -> None:
+def write_checkpoint(pages: DataFrame, manifest: DataFrame, path: str, cfg: DedupConfig, fmt: str = "parquet", options: dict[str, str] | None = None) -> None:
     """Overwrites the checkpoint's own folders only, so a repeated attempt leaves one result.
 
     The contents come first, then the manifest, last a mark with the checkpoint's numbers of pages: what has no mark is
-    not whole. ``fmt`` parquet, orc or json, at any path that Spark writes to. Spark splits large processes' contents
+    not whole. ``fmt`` parquet, orc or json, at any path that Spark writes to; ``options`` are the format's own. Spark splits large processes' contents
     over files of its advised size.
     """
-    mode = {"partitionOverwriteMode": "dynamic"}
+    mode = {"partitionOverwriteMode": "dynamic", **(options or {})}
     store = page_store(pages, manifest).withColumn("rank_bucket", bucket("rank"))
     if fmt == "json":
         store = store.withColumn("content", F.base64("content")).withColumn("h", F.hex("h"))
@@ -39,7 +39,7 @@ def write_checkpoint(pages: DataFrame, manifest: DataFrame, path: str, cfg: Dedu
     for df, name in ((store.hint("rebalance", "ckpt_id", "rank_bucket"), "store"), (manifest.withColumn("rank_bucket", bucket("rank")), "manifest")):
         df.write.format(fmt).options(**mode).partitionBy("ckpt_id", "rank_bucket").mode("overwrite").save(f"{path}/{name}")
     done = manifest.groupBy("ckpt_id").agg(F.count("*").alias("pages"), F.count_if("stored").alias("stored"))
-    done.coalesce(1).write.options(**mode).partitionBy("ckpt_id").mode("overwrite").parquet(f"{path}/{MARKS}")
+    done.coalesce(1).write.option("partitionOverwriteMode", "dynamic").partitionBy("ckpt_id").mode("overwrite").parquet(f"{path}/{MARKS}")
 
 
 def is_whole(spark, path: str, ckpt_id: int) -> bool:
