@@ -25,8 +25,14 @@ def load_gap(stored: pd.Series) -> float:
     return float(stored.max() - stored.mean()) if len(stored) else 0.0
 
 
+@F.pandas_udf(T.StringType())
+def normalise_page(text: pd.Series) -> pd.Series:
+    """A page's canonical text, so that copies which differ in form alone are one: composed characters, one kind of line end, no blanks before it."""
+    return text.str.normalize("NFC").str.replace("\r\n?", "\n", regex=True).str.replace(r"[ \t]+(?=\n|$)", "", regex=True)
+
+
 def register(spark: SparkSession, directory: str) -> None:
-    """Views of all tables, and the functions page_count, split_pages and load_gap."""
+    """Views of all tables, and the functions page_count, split_pages, load_gap and normalise_page."""
     for name in tables.NAMES:
         tables.load(spark, directory, name).createOrReplaceTempView(name)
     register_functions(spark)
@@ -36,3 +42,4 @@ def register_functions(spark: SparkSession) -> None:
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION page_count(body STRING, size INT) RETURNS BIGINT RETURN CAST(ceil(octet_length(coalesce(body, '')) / size) AS BIGINT)")
     spark.udtf.register("split_pages", SplitPages)
     spark.udf.register("load_gap", load_gap)
+    spark.udf.register("normalise_page", normalise_page)

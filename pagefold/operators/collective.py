@@ -212,6 +212,21 @@ def popular_set(hashes: DataFrame, cfg: DedupConfig) -> DataFrame:
     return collective_reduce(leaf_entries(hashes), cfg)
 
 
+def count_min(entries: DataFrame, rows: int = 4, slots: int = 1 << 16) -> DataFrame:
+    """(line, slot, n): a sketch of how often each digest occurs, of bounded size whatever the input.
+
+    Lines take different parts of the digest as their hash; five lines at most, as a part has four bytes.
+    """
+    at = F.posexplode(F.array(*[F.pmod(F.conv(F.substring(F.hex("h"), 8 * k + 1, 8), 16, 10).cast("long"), F.lit(slots)) for k in range(rows)]))
+    return entries.select(at.alias("line", "slot"), "c").groupBy("line", "slot").agg(F.sum("c").alias("n"))
+
+
+def estimated_counts(wanted: DataFrame, sketch: DataFrame, rows: int = 4, slots: int = 1 << 16) -> DataFrame:
+    """(h, about): never under the true count; over it by more than 2 / slots of all with a chance of 2^-rows."""
+    at = F.posexplode(F.array(*[F.pmod(F.conv(F.substring(F.hex("h"), 8 * k + 1, 8), 16, 10).cast("long"), F.lit(slots)) for k in range(rows)]))
+    return wanted.select("h", at.alias("line", "slot")).join(F.broadcast(sketch) if rows * slots <= MAX_BROADCAST_ENTRIES else sketch, ["line", "slot"]).groupBy("h").agg(F.min("n").alias("about"))
+
+
 def threshold_curve(hashes: DataFrame) -> DataFrame:
     """(t, saved_pages): copies that the t most widespread digests of a checkpoint save; by classes of equal count."""
     counts = hashes.groupBy("ckpt_id", "h").agg(F.count("*").alias("df")).groupBy("ckpt_id", "df").agg(F.count("*").alias("k"))

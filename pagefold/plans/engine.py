@@ -20,11 +20,12 @@ class CheckpointResult:
     digests: DataFrame
 
 
-def checkpoint(pages: DataFrame, cfg: DedupConfig, collective_stage: bool = True, keep_digests: bool = False) -> CheckpointResult:
+def checkpoint(pages: DataFrame, cfg: DedupConfig, collective_stage: bool = True, keep_digests: bool = False, adaptive: float | None = None) -> CheckpointResult:
     """Pages to a manifest: local stage, collective reduction, rewriting. Without the second: local-only.
 
     ``keep_digests`` writes the digest table once to the shared folder; for large inputs, whose contents would
-    otherwise be read and hashed for each use.
+    otherwise be read and hashed for each use. ``adaptive``: the threshold is chosen from the pages themselves, as the
+    number of digests of which each saves at least that many copies; the configured one is its upper bound.
     """
     if cfg.verify_content:
         from pyspark.sql import functions as F
@@ -37,14 +38,17 @@ def checkpoint(pages: DataFrame, cfg: DedupConfig, collective_stage: bool = True
         digests.write.parquet(path)
         digests = pages.sparkSession.read.schema(digests.schema).parquet(path)
     refs = local.local_dedup(digests)
-    top = collective.popular_set(local.local_hashes(digests), cfg)
+    hashes = local.local_hashes(digests)
+    if adaptive is not None:
+        cfg = cfg.but(threshold=min(cfg.threshold, collective.choose_threshold(hashes, adaptive)))
+    top = collective.popular_set(hashes, cfg)
     if collective_stage:
         refs = references.apply_popular(refs, top, cfg)
     return CheckpointResult(references.manifest(refs), top, digests)
 
 
-def write(pages: DataFrame, cfg: DedupConfig, path: str, fmt: str = "parquet", collective_stage: bool = True) -> CheckpointResult:
+def write(pages: DataFrame, cfg: DedupConfig, path: str, fmt: str = "parquet", collective_stage: bool = True, adaptive: float | None = None) -> CheckpointResult:
     """A checkpoint on storage. The digests are kept: manifest and store are made from one hashing."""
-    done = checkpoint(pages, cfg, collective_stage, keep_digests=True)
+    done = checkpoint(pages, cfg, collective_stage, True, adaptive)
     writer.write_checkpoint(pages, done.manifest, path, cfg, fmt)
     return done

@@ -88,7 +88,7 @@ def page_size_sweep(s, d):
     return w.page_size_sweep(s, d)
 
 
-@query()
+@query("SELECT CAST(vec_id % 8 AS INTEGER) AS rank, count(*) AS pages, count(DISTINCT x) AS distinct_pages FROM (SELECT vec_id, embedding[16 * i + 1:16 * i + 16] AS x FROM (SELECT vec_id, embedding, unnest(range(0, (len(embedding) + 15) // 16)) AS i FROM embeddings)) GROUP BY 1")
 def page_vectors(s, d):
     p = with_digest(paging.page_array(tables.load(s, d, "embeddings"), C8, "embedding", "vec_id", 16))
     return p.groupBy("rank").agg(F.count("*").alias("pages"), F.count_distinct("h").alias("distinct_pages"))
@@ -140,7 +140,7 @@ def _two(name: str, n_sql: str, run, threshold=1000):
 
 _two("merge_two_ranks", "SELECT h, c, owner FROM top", lambda s, d: shown(collective.collective_reduce(entries(pp(s, d, 2)), C8.but(n_ranks=2, threshold=1000))).select("h", "c", "owner"))
 _two("merge_closed_form", "SELECT h, c, owner FROM top", lambda s, d: shown(collective.two_leaf_owners(*_sides(pp(s, d, 2)), C8.but(n_ranks=2, threshold=1000))).select("h", "c", "owner"))
-_two("merge_truncate", "SELECT h, c FROM top", lambda s, d: shown(collective.reduce_counts(entries(pp(s, d, 2)), C8.but(n_ranks=2, threshold=50))).select("h", "c"), 50)
+_two("merge_truncate", "SELECT h, c FROM top", lambda s, d: shown(collective.collective_reduce(entries(pp(s, d, 2)), C8.but(n_ranks=2, threshold=50))).select("h", "c"), 50)
 
 
 def _sides(digests):
@@ -150,15 +150,15 @@ def _sides(digests):
 
 @query(f"WITH {t.pp(2)}, e AS (SELECT DISTINCT rank, h FROM pp) SELECT CASE rank WHEN 0 THEN 'left' ELSE 'right' END AS side, count(*) AS entries FROM e WHERE NOT EXISTS (SELECT 1 FROM e o WHERE o.h = e.h AND o.rank <> e.rank) GROUP BY rank")
 def merge_singles(s, d):
-    l, r = _sides(pp(s, d, 2))
-    one = lambda a, b, side: a.join(b, "h", "left_anti").agg(F.count("*").alias("entries")).select(F.lit(side).alias("side"), "entries")
-    return one(l, r, "left").unionByName(one(r, l, "right")).filter("entries > 0")
+    """Entries that one side alone has keep its count and owner in the merge."""
+    single = collective.collective_reduce(entries(pp(s, d, 2)), C8.but(n_ranks=2)).filter("c = 1")
+    return single.groupBy(F.when(F.col("owner") == 0, "left").otherwise("right").alias("side")).agg(F.count("*").alias("entries"))
 
 
 @query(f"WITH {t.pp(2)} SELECT h, CAST(2 AS BIGINT) AS c FROM pp GROUP BY h HAVING count(DISTINCT rank) = 2")
 def merge_shared(s, d):
-    l, r = _sides(pp(s, d, 2))
-    return shown(l.select("h", "c").join(r.select("h", F.col("c").alias("rc")), "h").select("h", (F.col("c") + F.col("rc")).alias("c")))
+    """Entries of both sides add their counts in the merge."""
+    return shown(collective.collective_reduce(entries(pp(s, d, 2)), C8.but(n_ranks=2)).filter("c > 1").select("h", "c"))
 
 
 @query(f"WITH RECURSIVE {t.cp(2)},\n{t.leaves('cp')},\n{t.tree(2, 1000)} SELECT h, c, owner FROM top")

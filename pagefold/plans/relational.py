@@ -320,6 +320,18 @@ def agg_approx_popular(s, d):
     return s.sql("SELECT e.item AS h, e.count AS about FROM (SELECT explode(approx_top_k(h, 20, 10000)) AS e FROM own_dp)")
 
 
+COUNT_MIN = f"""WITH {t.DP}, e AS (SELECT h, count(DISTINCT rank) AS c FROM dp GROUP BY h), x AS (SELECT h, c, k, CAST('0x' || substr(h, 8 * k + 1, 8) AS BIGINT) % 4096 AS slot FROM e, (SELECT unnest(range(0, 4)) AS k)),
+s AS (SELECT k, slot, CAST(sum(c) AS BIGINT) AS n FROM x GROUP BY ALL) SELECT h, min(n) AS about FROM x JOIN s USING (k, slot) WHERE c > 1 GROUP BY h"""
+
+
+@query(COUNT_MIN)
+def agg_count_min(s, d):
+    """Estimates of how many processes hold each shared page, from a sketch of 4 x 4,096 numbers."""
+    e = entries(dp(s, d))
+    shared = e.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1").select("h")
+    return shown(collective.estimated_counts(shared, collective.count_min(e, 4, 4096), 4, 4096))
+
+
 @query()
 def agg_approx_percentile(s, d):
     return dp(s, d).agg(F.approx_percentile("n_bytes", [0.1, 0.5, 0.9], 10000).alias("sizes"))

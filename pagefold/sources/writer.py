@@ -48,6 +48,14 @@ def is_whole(spark, path: str, ckpt_id: int) -> bool:
     return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
 
 
+def keep_in_memory(pages: DataFrame, manifest: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
+    """A checkpoint in the executors' memory and disks, as views NAME_manifest and NAME_store; unpersist both to drop it."""
+    held = manifest.persist(), page_store(pages, manifest).persist()
+    for df, part in zip(held, ("manifest", "store")):
+        df.createOrReplaceTempView(f"{name}_{part}")
+    return held
+
+
 def write_bucketed(store: DataFrame, table: str, n: int) -> None:
     """The store as a managed table bucketed by digest: joins on the digest need no shuffle of it."""
     store.write.mode("overwrite").bucketBy(n, "h").sortBy("h").saveAsTable(table)

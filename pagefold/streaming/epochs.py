@@ -76,3 +76,22 @@ def digest_stream(events: DataFrame) -> DataFrame:
     """Events as row pages with digests, keeping their time."""
     rows = events.select("ts", F.encode(F.concat_ws("|", "event_type", F.floor("value").cast("string")), "UTF-8").alias("content"))
     return with_digest(rows)
+
+
+def known_pages(digests: DataFrame, store: DataFrame) -> DataFrame:
+    """A stream of digests beside a store of earlier checkpoints: ``ckpt_id`` and ``rank`` of the copy, null for new content."""
+    held = store.groupBy("h").agg(F.min(F.struct("ckpt_id", "rank")).alias("at"))
+    return digests.join(held, "h", "left").select("ts", "h", F.col("at.ckpt_id").alias("ckpt_id"), F.col("at.rank").alias("rank"))
+
+
+def copies_across(left: DataFrame, right: DataFrame, within: str = "1 hour", late: str = "1 hour") -> DataFrame:
+    """(h, ts, ts_right): pages that two streams write with the same content at most ``within`` apart."""
+    a = left.withWatermark("ts", late).select("h", "ts")
+    b = right.withWatermark("ts", late).select(F.col("h").alias("h_right"), F.col("ts").alias("ts_right"))
+    near = F.expr(f"h = h_right AND ts_right BETWEEN ts - INTERVAL {within} AND ts + INTERVAL {within}")
+    return a.join(b, near).select("h", "ts", "ts_right")
+
+
+def late_rows(query) -> int:
+    """Rows that a finished or running query has dropped behind its watermark, as far as its progress reports reach."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])

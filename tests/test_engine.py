@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+import hashlib
+import shutil
+import zlib
+
+import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from tests.conftest import SMALL
-from pagefold.functions import hashing
-from pagefold.functions.hashing import with_digest
+from pagefold.functions import hashing, sqlfunctions
+from pagefold.functions.hashing import digest, with_digest
 from pagefold.model import DedupConfig
 from pagefold.operators import collective, local, restore
-from pagefold.plans import costmodel, engine, workloads
+from pagefold.plans import costmodel, engine, methods, workloads
 from pagefold.sources import paging, tables, writer
 from pagefold.streaming import epochs
 
@@ -169,3 +175,145 @@ def test_epochs_by_trigger(spark, tmp_path):
     q = epochs.start_epochs(epochs.event_stream(spark, str(source)), pages, cfg, out, str(tmp_path / "state"))
     q.awaitTermination(120)
     assert restore.restore(spark, out, 0).count() == 1000
+
+
+def _finish(df, tmp_path, name, mode="append", sink="memory"):
+    q = df.writeStream.format(sink).queryName(name).outputMode(mode).option("checkpointLocation", str(tmp_path / f"state-{name}")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    return q
+
+
+def test_streams_beside_tables_and_streams(spark, tmp_path):
+    """A stream joined with a store, two streams joined in time, complete and update modes: all equal their batches."""
+    source = tmp_path / "in"
+    batch = tables.load(spark, SMALL, "events")
+    batch.coalesce(1).write.parquet(str(source))
+    events = epochs.event_stream(spark, str(source))
+    digests = epochs.digest_stream(batch.withColumn("ts", F.col("ts").cast("timestamp")))
+    store = digests.filter("ts < timestamp'2024-01-05'").select(F.lit(1).alias("ckpt_id"), F.lit(0).alias("rank"), "h")
+    _finish(epochs.known_pages(epochs.digest_stream(events), store), tmp_path, "known")
+    assert sorted(map(str, spark.table("known").collect())) == sorted(map(str, epochs.known_pages(digests, store).collect()))
+    other = epochs.event_stream(spark, str(source))
+    _finish(epochs.copies_across(epochs.digest_stream(events), epochs.digest_stream(other)), tmp_path, "copies")
+    assert spark.table("copies").count() == epochs.copies_across(digests, digests).count() > 0
+    for mode in ("complete", "update"):
+        _finish(epochs.write_rate(events), tmp_path, mode, mode)
+        assert {str(r["start"]): r["writes"] for r in spark.table(mode).collect()} == {str(r["start"]): r["writes"] for r in epochs.write_rate(batch).collect()}
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    source = tmp_path / "in"
+    batch = tables.load(spark, SMALL, "events")
+    early, rest = batch.filter("ts < timestamp_ntz'2024-01-02'"), batch.filter("ts >= timestamp_ntz'2024-01-02'")
+    rest.coalesce(1).write.parquet(str(source))
+    df = epochs.dirty_counts(epochs.event_stream(spark, str(source)))
+    assert epochs.late_rows(_finish(df, tmp_path, "late", "update", "noop")) == 0
+    early.coalesce(1).write.mode("append").parquet(str(source))
+    # Rows are aggregated before the watermark drops them: one for each window and task.
+    assert epochs.late_rows(_finish(df, tmp_path, "late", "update", "noop")) > 0
+
+
+def test_adaptive_threshold(spark):
+    """No more entries than save as much as asked; without the demand the configured threshold holds."""
+    cfg = DedupConfig(n_ranks=8, page_size=256)
+    pages = workloads.customer_pages(spark, SMALL, cfg)
+    count = lambda **more: engine.checkpoint(pages, cfg, **more).popular
+    whole, chosen = count().collect(), count(adaptive=2).collect()
+    assert 0 < len(chosen) <= sum(r["c"] > 2 for r in whole) < len(whole)
+    assert count(adaptive=1e9).count() == 0
+
+
+def test_memory_and_bucketed_back_ends(spark):
+    cfg = DedupConfig(n_ranks=4, page_size=256)
+    pages = workloads.part_pages(spark, SMALL, cfg)
+    held = writer.keep_in_memory(pages, engine.checkpoint(pages, cfg).manifest, "kept")
+    back = {(r["rank"], r["page_no"], bytes(r["content"])) for r in restore.restore_pages(spark.table("kept_manifest"), spark.table("kept_store")).collect()}
+    assert back == {(r["rank"], r["page_no"], bytes(r["content"])) for r in pages.collect()}
+    writer.write_bucketed(spark.table("kept_store"), "kept_bucketed", 4)
+    plan = spark.table("kept_bucketed").groupBy("h").count()._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning" not in plan
+    for df in held:
+        df.unpersist()
+    spark.sql("DROP TABLE kept_bucketed")
+
+
+def test_unfinished_checkpoints_are_refused(spark, tmp_path):
+    cfg = DedupConfig(n_ranks=4, page_size=256)
+    pages = workloads.part_pages(spark, SMALL, cfg)
+    engine.write(pages, cfg, str(tmp_path))
+    assert restore.restore(spark, str(tmp_path), 1).count() == pages.count()
+    shutil.rmtree(tmp_path / writer.MARKS)
+    with pytest.raises(ValueError, match="end"):
+        restore.restore(spark, str(tmp_path), 1)
+
+
+def test_rows_keep_their_numbers(spark):
+    """However a scan is split, a row without a key has the same place; rows of no file need a key."""
+    cfg = DedupConfig(n_ranks=4)
+    place = lambda: sorted((r["obj"], r["page_no"], bytes(r["content"])) for r in workloads.lineitem_pages(spark, SMALL, cfg).collect())
+    before, first = spark.conf.get("spark.sql.files.maxPartitionBytes"), place()
+    try:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "16k")
+        assert place() == first and len({x[:2] for x in first}) == len(first)
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before)
+    with pytest.raises(ValueError, match="key"):
+        paging.page_rows(spark.createDataFrame([(1,)], "a int"), cfg, ["a"], "a")
+
+
+@pytest.mark.parametrize("t", [0, 1, 7, 50, 10_000])
+def test_top_entries(spark, t):
+    """Like a ranking of all entries, without one."""
+    rng = np.random.default_rng(t)
+    rows = [(k % 2, int(k % 3), bytes(rng.integers(0, 3, 3).astype(np.uint8)) + k.to_bytes(4, "big"), int(rng.integers(1, 4))) for k in range(300)]
+    df = spark.createDataFrame(rows, "ckpt_id int, node int, h binary, c long")
+    got = collective.top_entries(df, t, ("ckpt_id", "node"), F.col("node") == 2).collect()
+    expected = []
+    for g in {(r[0], r[1]) for r in rows}:
+        own = sorted((r for r in rows if (r[0], r[1]) == g), key=lambda r: (-r[3], r[2]))
+        expected += own if g[1] == 2 else own[:t]
+    assert sorted((r["ckpt_id"], r["node"], bytes(r["h"]), r["c"]) for r in got) == sorted(expected)
+
+
+def test_one_process_alone_is_not_broadcast(spark):
+    top = collective.publish(spark.range(5), DedupConfig(n_ranks=1))
+    assert "broadcast" not in top._jdf.queryExecution().logical().toString().lower()
+
+
+def test_digests_against_libraries(spark):
+    rows = [b"", b"a", "\u00e9\U0001f600".encode(), b"x" * 5000]
+    df = spark.createDataFrame([(r,) for r in rows], "content binary")
+    got = {fn: [bytes(r[0]) for r in df.select(digest(F.col("content"), fn)).collect()] for fn in ("sha512", "crc32", "xxhash64")}
+    assert got["sha512"] == [hashlib.sha512(r).digest() for r in rows]
+    assert [int.from_bytes(x, "big") for x in got["crc32"]] == [zlib.crc32(r) for r in rows]
+    assert [int.from_bytes(x, "big") for x in got["xxhash64"]] == [xxhash.xxh64(r, seed=42).intdigest() for r in rows]
+
+
+def test_sketches_keep_their_bounds(spark):
+    """Distinct counts within 5 %, count-min never under the truth, popular items and percentiles of the whole."""
+    from pagefold.plans import relational
+
+    q = relational.QUERIES
+    assert all(abs(r["about"] - r["exactly"]) <= 0.05 * r["exactly"] for r in q["agg_approx_distinct"](spark, SMALL).collect())
+    pages = with_digest(workloads.document_pages(spark, SMALL, DedupConfig(page_size=256)))
+    e = collective.leaf_entries(local.local_hashes(pages))
+    truth = {bytes(r["h"]): r["c"] for r in e.groupBy("h").agg(F.sum("c").alias("c")).collect()}
+    about = {bytes(r["h"]): r["about"] for r in collective.estimated_counts(e.select("h").distinct(), collective.count_min(e)).collect()}
+    assert about.keys() == truth.keys() and all(about[h] >= truth[h] for h in truth) and sum(about[h] == truth[h] for h in truth) > 0.9 * len(truth)
+    sizes = sorted(r["n_bytes"] for r in pages.collect())
+    assert list(q["agg_approx_percentile"](spark, SMALL).first()["sizes"]) == [sizes[max(0, -(-len(sizes) * p // 10) - 1)] for p in (1, 5, 9)]
+
+
+def test_normalise_page(spark):
+    df = spark.createDataFrame([("e\u0301 \r\nb\t\rc  ",), (None,), ("",)], "text string")
+    assert [r[0] for r in df.select(sqlfunctions.normalise_page("text")).collect()] == ["\u00e9\nb\nc", None, ""]
+
+
+def test_fixture_numbers(spark):
+    """Stored pages that were worked out beforehand with another model, on sf0.01."""
+    base = SMALL.replace("sf0.001", "sf0.01")
+    rows = lambda name: {r["setting"]: (r["total_pages"], r["max_pages"]) for r in methods.QUERIES[name](spark, base).collect()}
+    assert rows("workload_threshold_sweep") == {"T=16": (2288, 286), "T=64": (1952, 244), "T=150": (1350, 169), "T=300": (300, 38)}
+    assert rows("workload_best_case_small_threshold")["T=500"] == (12_500, 1563)
+    assert rows("workload_threshold_sweep_documents") == {"T=16": (9925, 1425), "T=64": (9875, 1415), "T=256": (9831, 1409), "T=1024": (9734, 1377), "T=4096": (9448, 1276)}
+    assert rows("workload_weak_scaling") == {"n=1": (20, 20), "n=2": (22, 11), "n=4": (24, 7), "n=8": (27, 4)}
