@@ -111,9 +111,20 @@ def key_between(own: bool, low: int | None, high: int | None) -> Column:
     return (c > low) & (c <= high) if low is not None else c.isNull() | (c <= high)
 
 
-def buckets(spark: SparkSession, factor: int = 8) -> int:
-    """Hash buckets for packed shuffles: they follow ``spark.sql.shuffle.partitions``, which is set by input size."""
-    return max(64, factor * int(spark.conf.get("spark.sql.shuffle.partitions")))
+#: Text that a bucket or group of documents should have at most, and how much larger texts are than their files.
+GROUP_BYTES, EXPANSION = 64 << 20, 3
+
+
+def input_bytes(df: DataFrame) -> int:
+    """Bytes of the files that a table comes from, by the plan's statistics; 0 where they are not known."""
+    known = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return known if known < 1 << 59 else 0
+
+
+def buckets(df: DataFrame, factor: int = 8) -> int:
+    """Hash buckets for packed shuffles, by the input's size: ``spark.sql.shuffle.partitions`` and bytes, the larger."""
+    by_size = -(-EXPANSION * input_bytes(df) // GROUP_BYTES)
+    return max(64, factor * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), factor * by_size)
 
 
 def text_or_empty(col: str | Column) -> Column:

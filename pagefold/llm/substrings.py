@@ -447,10 +447,10 @@ def _apply(blocks: list[bytes], texts: Iterator[pa.RecordBatch]) -> Iterator[pa.
 def deduplicate(docs: DataFrame, classes: tuple[tuple[int, int], ...] = COMMON, most: int = MOST_COMMON) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for each document row."""
     spark = docs.sparkSession
-    n_buckets = 1 << (common.buckets(spark, 1) - 1).bit_length()
-    groups = common.buckets(spark, 1)
+    n_buckets = 1 << (common.buckets(docs, 1) - 1).bit_length()
+    groups = common.buckets(docs, 1)
     rows, _ = common.row_keys(docs, NULL_ID)
-    asked = 1 << (common.buckets(spark, 2) - 1).bit_length()
+    asked = 1 << (common.buckets(docs, 2) - 1).bit_length()
     found = common.stored(_scan(rows.select("key", "text"), asked, groups).groupBy("bucket").applyInArrow(_repeated(groups, classes[0][0]), SCHEMA), "grams")
     often = spark.sparkContext.broadcast(_common_grams(found.df, classes, most))
     texts = rows.withColumn("g", packing.group_column(F.col("key"), groups))

@@ -177,8 +177,9 @@ class FingerprintIndex:
 
     def __init__(self, spark: SparkSession, width: int = WIDTH, n_buckets: int | None = None, groups: int | None = None, fanout: int = 2, home: str | None = None) -> None:
         self.spark, self.width, self.fanout = spark, width, fanout
-        self.n_buckets = 1 << ((n_buckets or common.buckets(spark, 1)) - 1).bit_length()
-        self.groups = groups or common.buckets(spark, 1)
+        own = common.buckets(spark.range(1), 1)
+        self.n_buckets = 1 << ((n_buckets or own) - 1).bit_length()
+        self.groups = groups or own
         self.runs: list[tuple[int, str]] = []  # (level, folder), oldest first
         self.hits: list[str] = []
         self.home = home or f"{common.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
@@ -307,7 +308,8 @@ def deduplicate(docs: DataFrame, width: int = WIDTH, batches: int = 3) -> DataFr
     spark = docs.sparkSession
     rows, own = common.row_keys(docs, NULL_ID)
     marks = rows.agg(F.percentile_approx("key", [k / batches for k in range(1, batches)], 10_000)).first()[0] if batches > 1 else None
-    index = FingerprintIndex(spark, width)
+    n = common.buckets(docs, 1)
+    index = FingerprintIndex(spark, width, n, n)
     low = None
     for high in [*sorted(set(marks or [])), None]:
         index.add(rows.filter(common.key_between(own, low, high)).select("key", "text"))
