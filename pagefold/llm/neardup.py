@@ -38,7 +38,7 @@ BANDS, ROWS, BATCH = 32, 4, 32
 #: Chance of losing a pair of exactly the threshold similarity in the Bayesian step.
 MISS = 1e-7
 #: Members on a side of a block: by signatures, and with full sets.
-WIDE, FULL = 2048, 512
+WIDE, FULL = 1024, 512
 def shingle_sets(batch: pa.RecordBatch, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
     """(sorted distinct 64-bit shingle hashes of all rows, offsets of the rows)."""
     data, offsets = common.bytes_of(batch, "text")
