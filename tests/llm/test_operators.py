@@ -358,6 +358,16 @@ def test_decision_list_is_learned():
     assert len(rules) == 1 and rules[0].conditions == (quality.Condition("mean_chars", True, 5.0),)
 
 
+def test_quality_verdict_on_rows_it_has_not_seen(spark):
+    """Learned from labels of even ids, judged on odd ones: nearly all agree, and good documents stay."""
+    base = SMALL.replace("sf0.001", "sf0.01")
+    docs, labels = (spark.read.parquet(f"{base}/{t}.parquet") for t in ("documents", "labels"))
+    rows = quality.judge(docs, labels.filter("doc_id % 2 = 0")).join(labels.filter("doc_id % 2 = 1 AND quality IS NOT NULL"), "doc_id").select("kept", "quality").collect()
+    assert len(rows) > 100 and sum(r["kept"] == (r["quality"] == 1) for r in rows) > 0.9 * len(rows)
+    good = [r["kept"] for r in rows if r["quality"] == 1]
+    assert sum(good) > 0.9 * len(good)
+
+
 # Toxicity
 
 
