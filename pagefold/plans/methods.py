@@ -174,19 +174,9 @@ def popular_set_lineitem(s, d):
     return shown(collective.collective_reduce(entries(lp(s, d)), C8.but(threshold=64))).select("h", "c", "owner")
 
 
-@query(f"WITH RECURSIVE {t.DP},\nwide AS (SELECT h FROM dp GROUP BY h HAVING count(DISTINCT rank) >= 2 OR h < '02'),\n{t.leaves('dp', 'WHERE h IN (SELECT h FROM wide)')},\n{t.tree(8, 256)} SELECT h, c, owner FROM top")
+@query(f"WITH RECURSIVE {t.DP},\n{t.leaves('dp')},\n{t.tree(8, 256)} SELECT h, c, owner FROM top")
 def popular_set_documents(s, d):
-    e = entries(dp(s, d))
-    wide = e.groupBy("h").agg(F.count("*").alias("df")).filter((F.col("df") >= 2) | (text_of("h") < "02")).select("h")
-    return shown(collective.collective_reduce(e.join(wide, "h", "left_semi"), C8.but(threshold=256))).select("h", "c", "owner")
-
-
-@query()
-def popular_set_documents_whole(s, d):
-    """Every entry takes part: single ones weigh on their owners' load and compete in each truncation.
-
-    ``popular_set_documents`` reduces only what its SQL, which folds row by row, is restricted to.
-    """
+    """Every entry takes part: single ones weigh on their owners' load and compete in each truncation."""
     return shown(collective.collective_reduce(entries(dp(s, d)), C8.but(threshold=256))).select("h", "c", "owner")
 
 
@@ -445,19 +435,13 @@ def workload_owner_policies(s, d):
     return w.stored_by_policy(w.part_pages(s, d, C8), C8)
 
 
-@query()
+@query(t.settings(*(t.setting(f"n={n}", "dp", t.pages_of("documents", "doc_id", "text", n=n), t.tree(n, 1024)) for n in (1, 2, 5, 8, 12, 24, 48))))
 def workload_rank_scaling(s, d):
-    """Processes on documents, all hosts counted as processes are: 1 to 48."""
+    """Processes on documents, 1 to 48."""
     return w.sweep(lambda c: w.document_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=1024) for n in (1, 2, 5, 8, 12, 24, 48)})
 
 
-@query(t.settings(*(t.setting(f"n={n}", "pp", t.pp(n), t.tree(n, 1000)) for n in (1, 2, 5, 8, 12, 24, 48))))
-def workload_rank_scaling_parts(s, d):
-    """The same on the part pages, with SQL."""
-    return w.sweep(lambda c: w.part_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=1000) for n in (1, 2, 5, 8, 12, 24, 48)})
-
-
-@query()
+@query(t.settings(*(t.setting(f"T={k}", "dp", t.DP, t.tree(8, k)) for k in (16, 64, 256, 1024, 4096))))
 def workload_threshold_sweep_documents(s, d):
     return w.sweep(lambda c: w.document_pages(s, d, c), {f"T={k}": C8.but(threshold=k) for k in (16, 64, 256, 1024, 4096)})
 

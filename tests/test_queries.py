@@ -30,10 +30,8 @@ def test_whole_documents_are_reduced(spark, duck):
     for rank, h in duck.sql(f"WITH {sqltext.DP} SELECT DISTINCT rank, h FROM dp").fetchall():
         sets.setdefault(rank, set()).add(h)
     expected = by_dictionary(sets, 8, 256)
-    got = {r["h"]: (r["c"], r["owner"]) for r in catalog.queries()["popular_set_documents_whole"](spark, SMALL).collect()}
+    got = {r["h"]: (r["c"], r["owner"]) for r in catalog.queries()["popular_set_documents"](spark, SMALL).collect()}
     assert got == expected
-    restricted = {r["h"]: (r["c"], r["owner"]) for r in catalog.queries()["popular_set_documents"](spark, SMALL).collect()}
-    assert restricted != expected  # what the SQL is restricted to is not the whole job
 
 
 @pytest.mark.parametrize("users", [30, 203])
