@@ -280,7 +280,7 @@ def protect_subset(s, d):
     return w.document_pages(s, d, C8, where="lang = 'en'").groupBy("rank").agg(F.count("*").alias("pages"))
 
 
-@query()
+@query("\nUNION ALL ".join(f"SELECT '{n}' AS region, count(*) AS pages, (SELECT count(*) FROM (SELECT DISTINCT * FROM {n})) AS distinct_pages FROM {n}" for n in tables.NAMES))
 def protect_all_tables(s, d):
     return with_digest(paging.protect_all(s, d, C8)).groupBy("region").agg(F.count("*").alias("pages"), F.count_distinct("h").alias("distinct_pages"))
 
@@ -349,7 +349,8 @@ for _name, _policy, _sql in (
     ("owner_shared_first", "shared_first", f"WITH RECURSIVE {t.cp()},\n{t.leaves('cp')},\n{t.tree(8, t.BIG, shared_first=True)} SELECT owner AS rank, count(*) AS owned FROM top GROUP BY owner"),
     ("owner_hash_mod", "hash_mod", f"WITH {t.cp()} SELECT rank, count(*) AS owned FROM (SELECT rs[CAST(('0x' || substr(h, 1, 8)) AS BIGINT) % len(rs) + 1] AS rank FROM (SELECT h, list(DISTINCT rank ORDER BY rank) AS rs FROM cp GROUP BY h)) GROUP BY rank"),
     ("owner_least_load", "least_load", f"WITH RECURSIVE {t.cp()},\n{t.leaves('cp')},\n{t.tree(8, t.BIG)} SELECT owner AS rank, count(*) AS owned FROM top GROUP BY owner"),
-    ("owner_post", "post", None), ("owner_oracle_greedy", "oracle_greedy", None),
+    ("owner_post", "post", f"WITH RECURSIVE {t.cp()},\n{t.greedy('cp', 8, 'h')} SELECT CAST(rank AS INTEGER) AS rank, count(*) AS owned FROM gr GROUP BY 1"),
+    ("owner_oracle_greedy", "oracle_greedy", f"WITH RECURSIVE {t.cp()},\n{t.greedy('cp', 8, 'len(rs), h')} SELECT CAST(rank AS INTEGER) AS rank, count(*) AS owned FROM gr GROUP BY 1"),
 ):
     _run = _owned(_policy)
     _run.__name__ = _name

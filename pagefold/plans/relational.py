@@ -79,7 +79,7 @@ for _fmt, _options in (("csv", {"header": "true"}), ("json", {}), ("orc", {}), (
     _io(_fmt, **_options)
 
 
-@query()
+@query("SELECT CAST(sum(octet_length(encode(text)) + 1) AS BIGINT) AS bytes, 1 AS one FROM documents")
 def io_binary_file(s, d):
     path = shared_path(s, "text")
     tables.load(s, d, "documents", ["text"]).select(F.regexp_replace("text", "\n", " ").alias("value")).write.text(path)

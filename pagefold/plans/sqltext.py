@@ -66,6 +66,16 @@ def counts(n: int, threshold: int, name: str = "topc") -> str:
     return ",\n".join(parts)
 
 
+def greedy(table: str, n: int, order: str) -> str:
+    """gr (rank): the owner of each digest when all holders are known and the least loaded takes the next in ``order``."""
+    return f"""hs AS (SELECT h, list(DISTINCT rank ORDER BY rank) AS rs FROM {table} GROUP BY h),
+g AS (SELECT h, rs, row_number() OVER (ORDER BY {order}) AS i FROM hs WHERE len(rs) > 1),
+l0 AS (SELECT list(x ORDER BY r) AS load FROM (SELECT r, (SELECT count(*) FROM hs WHERE len(rs) = 1 AND rs[1] = r) AS x FROM (SELECT unnest(range(0, {n})) AS r))),
+gf AS (SELECT CAST(0 AS BIGINT) AS i, load, CAST(0 AS BIGINT) AS o FROM l0 UNION ALL SELECT i, list_transform(load, lambda x, j: CASE WHEN j = o + 1 THEN x + 1 ELSE x END), o
+ FROM (SELECT g.i AS i, gf.load AS load, CAST(list_min(list_transform(g.rs, lambda k: gf.load[k + 1] * {n} + k)) % {n} AS BIGINT) AS o FROM gf JOIN g ON g.i = gf.i + 1)),
+gr AS (SELECT CAST(rs[1] AS BIGINT) AS rank FROM hs WHERE len(rs) = 1 UNION ALL SELECT o FROM gf WHERE i > 0)"""
+
+
 def setting(name: str, table: str, cte: str, top: str, label: str = "setting") -> str:
     """A row (setting, total_pages, max_pages) of what the processes store under a popular set ``top``."""
     return f"""SELECT '{name}' AS {label}, CAST(coalesce(sum(k), 0) AS BIGINT) AS total_pages, CAST(coalesce(max(k), 0) AS BIGINT) AS max_pages FROM (WITH RECURSIVE {cte},
