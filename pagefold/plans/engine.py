@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pagefold.functions.hashing import digest, find_collisions, with_digest
 from pagefold.model import DedupConfig
 from pagefold.operators import collective, local, references
-from pagefold.session import shared_path
+from pagefold.session import cut_lineage, shared_path
 from pagefold.sources import writer
 
 
@@ -42,13 +42,17 @@ def checkpoint(pages: DataFrame, cfg: DedupConfig, collective_stage: bool = True
     if adaptive is not None:
         cfg = cfg.but(threshold=min(cfg.threshold, collective.choose_threshold(hashes, adaptive)))
     top = collective.popular_set(hashes, cfg)
+    if keep_digests and collective_stage:
+        top = cut_lineage(top)
     if collective_stage:
         refs = references.apply_popular(refs, top, cfg)
     return CheckpointResult(references.manifest(refs), top, digests)
 
 
-def write(pages: DataFrame, cfg: DedupConfig, path: str, fmt: str = "parquet", collective_stage: bool = True, adaptive: float | None = None) -> CheckpointResult:
-    """A checkpoint on storage. The digests are kept: manifest and store are made from one hashing."""
+def write(pages: DataFrame, cfg: DedupConfig, path: str, fmt: str = "parquet", collective_stage: bool = True, adaptive: float | None = None, options: dict[str, str] | None = None) -> CheckpointResult:
+    """A checkpoint on storage. Digests and popular set are kept, so that neither is made twice for the manifest."""
     done = checkpoint(pages, cfg, collective_stage, True, adaptive)
-    writer.write_checkpoint(pages, done.manifest, path, cfg, fmt)
+    store = writer.contents(pages, cfg, done.popular if collective_stage else None)
+    ckpts = [r[0] for r in done.digests.select("ckpt_id").distinct().collect()]
+    writer.write_checkpoint(pages, done.manifest, path, cfg, fmt, options, store, ckpts)
     return done
