@@ -44,6 +44,8 @@ _GIVEN = re.compile(
     r"(?i)(?<![a-z])(?:password|passwd|passphrase|pwd|secret|token|credential|api[ _-]?key|access[ _-]?key|secret[ _-]?key|passwort|kennwort|contraseña|mot de passe)"
     r"[\"']?[ \t]{0,4}(=>?|:)[ \t]{0,4}([\"']?)([^\s\"',;<>]{6,128})"
 )
+#: One of these is in each name that a secret is given to.
+_GIVEN_WORDS = ("passw", "passphrase", "pwd", "secret", "token", "credential", "api", "access", "kennwort", "contraseña", "mot de passe")
 _LONG = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{24,128}={0,2}(?![A-Za-z0-9+/_=-])")
 #: Words that make a kind likelier, or less likely, when they stand within WINDOW code points before or after.
 CONTEXT = {
@@ -147,25 +149,28 @@ def proposals(text: str) -> Iterator[Span]:
     for kind, a, b in _ibans(text):
         if score(text, kind, a, b) >= THRESHOLD:
             yield kind, a, b
-    for m in _DIGITS.finditer(text):
+    lowered = text.lower()
+    # A kind whose own score is under the threshold needs a word of its context somewhere.
+    able = {kind for kind, words in CONTEXT.items() if SCORE[kind] >= THRESHOLD or any(w in lowered for w in words)}
+    for m in _DIGITS.finditer(text) if "shortcard" in able else ():
         if m.end() - m.start() >= 13 and 13 <= len(d := m[0].replace(" ", "").replace("-", "")) <= 15 and luhn(d) and score(text, "shortcard", *m.span()) >= THRESHOLD:
             yield "shortcard", *m.span()
     for kind, pattern in (("national", _NATIONAL), ("birthdate", _DATE)):
-        for m in pattern.finditer(text):
+        for m in pattern.finditer(text) if kind in able else ():
             if score(text, kind, *m.span()) >= THRESHOLD:
                 yield kind, *m.span()
     if "-----BEGIN" in text:
         yield from _private_keys(text)
-    for kind, pattern in (("accesskey", _ACCESS), ("signedtoken", _SIGNED)):
-        for m in pattern.finditer(text):
+    for kind, pattern, starts in (("accesskey", _ACCESS, ("AKIA", "ASIA", "ghp_", "gho_", "ghu_", "ghs_", "ghr_", "sk_")), ("signedtoken", _SIGNED, ("eyJ",))):
+        for m in pattern.finditer(text) if any(s in text for s in starts) else ():
             if score(text, kind, *m.span()) >= THRESHOLD:
                 yield kind, *m.span()
-    for m in _GIVEN.finditer(text):
+    for m in _GIVEN.finditer(text) if any(w in lowered for w in _GIVEN_WORDS) else ():
         # What is given in quotes or right after the sign, and what looks random, is more than a word of prose.
         base = SCORE["secret"] + 0.2 * bool(m[2] or m[1] == "=" and m.start(3) == m.end(1)) + 0.3 * _mixed(m[3])
         if score(text, "secret", *m.span(3), base) >= THRESHOLD:
             yield "secret", *m.span(3)
-    for m in _LONG.finditer(text):
+    for m in _LONG.finditer(text) if "random" in able else ():
         if _mixed(m[0]) and score(text, "random", *m.span()) >= THRESHOLD:
             yield "random", *m.span()
 
