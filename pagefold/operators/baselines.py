@@ -49,7 +49,3 @@ def offline_stream(texts: DataFrame, size: int, rank: str = "rank", order: str =
     piece = F.struct((low).alias("low"), F.substring(F.col("raw"), (low - F.col("at") + 1).cast("int"), (high - low).cast("int")).alias("b"))
     parts = cut.groupBy(rank, "page_no").agg(F.sort_array(F.collect_list(piece)).alias("x"))
     return parts.select(rank, "page_no", F.aggregate("x", F.lit(b"").cast("binary"), lambda a, p: F.concat(a, p["b"])).alias("content"))
-
-
-def local_first(digests: DataFrame) -> DataFrame:
-    return first_copies(digests)

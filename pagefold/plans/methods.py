@@ -408,6 +408,20 @@ def dup_origin(s, d):
 # Workloads
 
 
+HASHES = ("sha1", "sha256", "sha512", "md5", "xxhash64")
+
+
+@query(f"SELECT fn, k.* FROM (SELECT unnest({list(HASHES)}) AS fn), (SELECT (SELECT count(*) FROM (SELECT DISTINCT rank, b FROM x)) AS local_unique, (SELECT count(DISTINCT b) FROM x) AS global_unique FROM (SELECT 1)) k".replace("SELECT fn", "WITH x AS (SELECT doc_id % 8 AS rank, encode(text)[i * 256 + 1:(i + 1) * 256] AS b FROM (SELECT *, unnest(range(0, (octet_length(encode(text)) + 255) // 256)) AS i FROM documents)) SELECT fn", 1))
+def workload_hashes(s, d):
+    """Every hash finds the same copies: unique pages in processes and in all, by contents themselves in the SQL."""
+    out = None
+    for fn in HASHES:
+        held = local.local_hashes(with_digest(w.document_pages(s, d, C8), fn))
+        row = held.agg(F.count("*").alias("local_unique"), F.count_distinct("h").alias("global_unique")).select(F.lit(fn).alias("fn"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 LOWEST = "top AS (SELECT CAST(0 AS BIGINT) AS node, h, count(*) AS c, min(o) AS owner FROM e0 GROUP BY h)"
 
 

@@ -194,9 +194,11 @@ def join_cross_replicate(s, d):
 
 @query(f"WITH {t.DP}, e AS (SELECT DISTINCT rank, h FROM dp) SELECT a.rank AS r1, b.rank AS r2, count(*) AS shared FROM e a JOIN e b ON a.h = b.h AND a.rank < b.rank GROUP BY 1, 2")
 def join_rank_overlap(s, d):
+    """Pairs come from the distinct sets of holders with the number of their pages, not from every page."""
     held = local.local_hashes(dp(s, d)).groupBy("h").agg(F.sort_array(F.collect_set("rank")).alias("rs")).filter(F.size("rs") > 1)
-    pairs = held.select(F.posexplode("rs").alias("i", "r1"), "rs").select("r1", F.explode(F.expr("slice(rs, i + 2, size(rs))")).alias("r2"))
-    return pairs.groupBy("r1", "r2").agg(F.count("*").alias("shared"))
+    sets = held.groupBy("rs").agg(F.count("*").alias("k"))
+    pairs = sets.select(F.posexplode("rs").alias("i", "r1"), "rs", "k").select("r1", F.explode(F.expr("slice(rs, i + 2, size(rs))")).alias("r2"), "k")
+    return pairs.groupBy("r1", "r2").agg(F.sum("k").alias("shared"))
 
 
 @query("SELECT e.k AS ckpt_id, count(*) AS writes FROM events JOIN (SELECT unnest(range(0, 10)) AS k) e ON ts >= TIMESTAMP '2024-01-01' + to_days(CAST(3 * k AS INTEGER)) AND ts < TIMESTAMP '2024-01-01' + to_days(CAST(3 * k + 3 AS INTEGER)) GROUP BY 1")

@@ -134,7 +134,10 @@ def test_thresholds_and_costs(spark):
     assert 0 < t and collective.choose_threshold(hashes, most_bytes=400) == min(t, 10)
     assert costmodel.predict(100, C.but(n_ranks=64)) > costmodel.predict(100, C)
     full = with_digest(workloads.part_pages(spark, SMALL, C))
-    assert costmodel.io_seconds(full, C, 1e6).first()[0] > 0
+    hosts = C.but(ranks_per_host=2)
+    per_rank = {r["rank"]: r["b"] for r in full.groupBy("rank").agg(F.sum("n_bytes").alias("b")).collect()}
+    slowest = max(sum(per_rank.get(r, 0) for r in (k, k + 1)) for k in range(0, C.n_ranks, 2))
+    assert costmodel.io_seconds(full, hosts, 1e6).first()[0] == pytest.approx(slowest / 1e6)
 
 
 def test_policies_store_alike(spark):
