@@ -21,7 +21,7 @@ from . import common
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: ASCII without digits and letters.
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-#: Slots of the hash set, one byte each: at least and at most. 128 slots a window let one in a million others pass.
+#: Slots of the hash set, one byte each: at least and at most. 64 slots a window let one in ten thousand others pass.
 LEAST_SLOTS, MOST_SLOTS = 1 << 16, 1 << 22
 _SHIFTS = (0, 20, 40)
 
@@ -47,7 +47,7 @@ def _slots(windows: DataFrame, most: int) -> tuple[bytearray, list[int]]:
     """
     sizes = windows.groupBy("size").count().orderBy("size").collect()
     total = sum(r[1] for r in sizes)
-    n = max(LEAST_SLOTS, min(most, 1 << max(0, 128 * total - 1).bit_length()))
+    n = max(LEAST_SLOTS, min(most, 1 << max(0, 64 * total - 1).bit_length()))
     # Bitmaps number positive values from 1.
     slot = F.explode(F.array(*[F.pmod(F.shiftright("h", k), F.lit(n).cast("long")) + 1 for k in _SHIFTS]))
     maps = windows.select(slot.alias("slot")).groupBy(F.bitmap_bucket_number("slot").alias("part")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits"))
@@ -68,21 +68,21 @@ def _starts(size: int) -> Column:
 
 def _passing(slots: bytearray, sizes: list[int]) -> Column:
     """Array of (at, size, gram) of the windows of ``w`` whose hash passes the table; ``at`` counts from 0."""
-    table, one = F.lit(slots), F.lit(bytearray(b"\x01"))
+    one = F.lit(bytearray(b"\x01"))
 
-    def known(h: Column) -> Column:
+    def known(table: Column, h: Column) -> Column:
         hits = [F.substring(table, (F.pmod(F.shiftright(h, k), F.lit(len(slots)).cast("long")) + 1).cast("int"), F.lit(1)) == one for k in _SHIFTS]
         return hits[0] & hits[1] & hits[2]
 
-    def of(size: int) -> Column:
+    def of(table: Column, size: int) -> Column:
         hashed = F.transform(_starts(size), lambda i: F.xxhash64(F.slice(F.col("wh"), i + 1, size)))
-        marked = F.transform(hashed, lambda h, i: F.when(known(h), i))
+        marked = F.transform(hashed, lambda h, i: F.when(known(table, h), i))
         return F.transform(F.filter(marked, lambda i: i.isNotNull()), lambda i: F.struct(i.alias("at"), F.lit(size).alias("size"), F.slice(F.col("w"), i + 1, size).alias("gram")))
 
-    parts = [of(size) for size in sizes]
-    if not parts:
+    if not sizes:
         return F.array().cast("array<struct<at:int,size:int,gram:array<string>>>")
-    return F.concat(*parts) if len(parts) > 1 else parts[0]
+    # The table is bound to a name, so that a plan, and its text on the driver, has it once.
+    return F.get(F.transform(F.array(F.lit(slots)), lambda table: F.concat(*[of(table, size) for size in sizes])), F.lit(0))
 
 
 def _numbered_windows(items: DataFrame, n: int) -> DataFrame:
