@@ -63,14 +63,13 @@ _ENDS = {tag: re.compile(rf"</{tag}(?=[\s/>])[^>]*+>?", re.I) for tag in RAW}
 
 
 class Element:
-    __slots__ = ("tag", "names", "parent", "block", "at", "state", "in_article", "kids", "text", "links", "points", "met", "kept")
+    __slots__ = ("tag", "names", "parent", "block", "at", "state", "in_article", "text", "links", "points", "met", "kept")
 
     def __init__(self, tag: str, names: list[str], above: Element | None) -> None:
         self.tag, self.names = tag, names
         self.parent = above.block if above else None  # the block around it
         self.block = self if tag in BLOCK or above is None else above.block
         self.at, self.state, self.in_article = 0, SHOWN, False
-        self.kids: list[Element] = []
         self.text, self.links, self.points, self.met, self.kept = 0, 0, 0.0, False, False
 
 
@@ -249,7 +248,6 @@ def parse(page: str) -> tuple[list[Element], list[tuple[Element, str, int]]]:
         e.in_article = above.in_article or tag in ("article", "main")
         e.state = _state(tag, names, above, above.in_article)
         if tag in BLOCK:
-            e.parent.kids.append(e)
             elements.append(e)
             if len(stack) >= DEPTH:
                 pop_to(len(stack) - 1)
@@ -263,6 +261,8 @@ def parse(page: str) -> tuple[list[Element], list[tuple[Element, str, int]]]:
         open_[tag] += 1
         links += tag == "a"
     end_block()
+    for e in elements:
+        e.block = None  # itself: without this cycle a tree goes as soon as it has been read
     return elements, blocks
 
 
@@ -301,8 +301,8 @@ def main_text(page: str | None) -> str:
     best.kept = True
     if best.parent is not None and best.tag not in ("article", "main", "body"):
         least = max(10.0, 0.2 * _score(best))
-        for e in best.parent.kids:
-            if e.met and _score(e) >= least or e.tag in ("p", "h1", "h2", "h3") and e.text and e.links / e.text < 0.25:
+        for e in elements:
+            if e.parent is best.parent and (e.met and _score(e) >= least or e.tag in ("p", "h1", "h2", "h3") and e.text and e.links / e.text < 0.25):
                 e.kept = True
     for e in elements:
         e.kept = e.kept or e.parent is not None and e.parent.kept
