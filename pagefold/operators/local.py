@@ -20,10 +20,11 @@ def local_dedup(digests: DataFrame) -> DataFrame:
     """The digests with ``ref_rank``: null for the first copy, the process's own rank for further ones.
 
     The first copies are joined back by the pages' own unique place, so a digest that fills a third of all pages is no
-    hot key of the join.
+    hot key of the join. The join is merged by name: Spark's estimate is the size of the files, which says nothing about
+    the number of pages, and a broadcast of all first copies does not fit the driver.
     """
     keys = ["ckpt_id", "rank", "region", "obj", "page_no"]
-    first = first_copies(digests).select(*keys, F.lit(True).alias("is_first"))
+    first = first_copies(digests).select(*keys, F.lit(True).alias("is_first")).hint("merge")
     return digests.join(first, keys, "left").withColumn("ref_rank", F.when(F.col("is_first").isNull(), F.col("rank"))).drop("is_first")
 
 

@@ -283,6 +283,13 @@ def test_one_process_alone_is_not_broadcast(spark):
     assert "broadcast" not in top._jdf.queryExecution().logical().toString().lower()
 
 
+def test_first_copies_are_not_broadcast(spark):
+    """Small files can hold many pages, so the estimate of their size must not decide."""
+    plan = methods.QUERIES["workload_best_case_small_threshold"](spark, SMALL)._jdf.queryExecution().executedPlan().toString().splitlines()
+    joins = [line for line in plan if "Join" in line and "page_no" in line]
+    assert len(joins) == 2 and all("SortMergeJoin" in line for line in joins)
+
+
 def test_digests_against_libraries(spark):
     rows = [b"", b"a", "\u00e9\U0001f600".encode(), b"x" * 5000]
     df = spark.createDataFrame([(r,) for r in rows], "content binary")
