@@ -160,11 +160,12 @@ def two_leaf_owners(left: DataFrame, right: DataFrame, cfg: DedupConfig) -> Data
 
 
 def publish(top: DataFrame, cfg: DedupConfig) -> DataFrame:
-    """The popular set for a join: broadcast while its greatest size is small, else left to Spark's own choice.
+    """The popular set for a join: broadcast while its greatest size is small, else merged.
 
-    One process alone merges nothing, so its set has no bound and is never broadcast by name.
+    One process alone merges nothing, so its set has no bound and is never broadcast; Spark's own choice would go by the
+    size of the files, which says nothing about the number of entries.
     """
-    return F.broadcast(top) if cfg.levels and cfg.threshold <= MAX_BROADCAST_ENTRIES else top
+    return F.broadcast(top) if cfg.levels and cfg.threshold <= MAX_BROADCAST_ENTRIES else top.hint("merge")
 
 
 def holder_owners(hashes: DataFrame, policy: str = "hash_mod") -> DataFrame:

@@ -432,7 +432,8 @@ def host_load(s, d):
 
 @query("SELECT 'n=' || n AS setting, count(*) * any_value(1) AS total_pages, CAST(ceil(count(*) / n) AS BIGINT) AS max_pages FROM part, (SELECT unnest([1, 2, 3, 8, 12]) AS n) GROUP BY n")
 def workload_best_case(s, d):
-    return w.sweep(lambda c: w.shared_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n) for n in (1, 2, 3, 8, 12)})
+    """As the SQL has it: each page is stored once at any number of pages, so no merge may cut."""
+    return w.sweep(lambda c: w.shared_pages(s, d, c), {f"n={n}": C8.but(n_ranks=n, threshold=t.BIG) for n in (1, 2, 3, 8, 12)})
 
 
 @query("SELECT 'T=' || t AS setting, count(*) AS total_pages, CAST(ceil(count(*) / 8.0) AS BIGINT) AS max_pages FROM events, (SELECT unnest([312, 625, 1250]) AS t) GROUP BY t")

@@ -290,6 +290,15 @@ def test_first_copies_are_not_broadcast(spark):
     assert len(joins) == 2 and all("SortMergeJoin" in line for line in joins)
 
 
+def test_best_case_joins_are_merged_and_nothing_is_cut(spark, duck, monkeypatch):
+    """The popular set holds all pages here: no broadcast, also for one process, and no threshold below their number."""
+    monkeypatch.setattr(methods, "C8", methods.C8.but(threshold=50))
+    df = methods.QUERIES["workload_best_case"](spark, SMALL)
+    joins = [line for line in df._jdf.queryExecution().executedPlan().toString().splitlines() if "Join" in line and ("page_no" in line or "[h#" in line)]
+    assert len(joins) == 10 and all("SortMergeJoin" in line for line in joins)
+    assert sorted(map(tuple, df.collect())) == sorted(duck.sql(methods.ORACLES["workload_best_case"]).fetchall())
+
+
 def test_digests_against_libraries(spark):
     rows = [b"", b"a", "\u00e9\U0001f600".encode(), b"x" * 5000]
     df = spark.createDataFrame([(r,) for r in rows], "content binary")
